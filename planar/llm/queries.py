@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from planar.llm import byte_bpe, exact_dedup, language_id, mixing, pii, quality_rules, simhash_dedup, toxicity
+from planar.llm import byte_bpe, exact_dedup, html_text, language_id, mixing, pii, quality_rules, simhash_dedup, toxicity
 from planar.llm.common import load
 
 
 def queries() -> dict:
     return {
+        "op1_html_text": lambda s, d: html_text.main_text(load(s, d, "pages")),
         "op2_byte_bpe": lambda s, d: byte_bpe.encode(load(s, d, "documents"), digests=True),
         "op3_pii": lambda s, d: pii.find(load(s, d, "documents")),
         "op5_language_id": lambda s, d: language_id.identify(load(s, d, "documents")),

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from planar.llm import byte_bpe, exact_dedup, html_text, language_id, mixing, pii, quality_rules, simhash_dedup, toxicity
+from planar.llm import byte_bpe, exact_dedup, html_text, language_id, mixing, pii, quality_rules, simhash_dedup, substring_dedup, toxicity
 from planar.llm.common import load
 
 
@@ -11,6 +11,7 @@ def queries() -> dict:
         "op1_html_text": lambda s, d: html_text.main_text(load(s, d, "pages")),
         "op2_byte_bpe": lambda s, d: byte_bpe.encode(load(s, d, "documents"), digests=True),
         "op3_pii": lambda s, d: pii.find(load(s, d, "documents")),
+        "op4_substring_dedup": lambda s, d: substring_dedup.remove_repeats(load(s, d, "documents")),
         "op5_language_id": lambda s, d: language_id.identify(load(s, d, "documents")),
         "op6_quality_rules": lambda s, d: quality_rules.quality(load(s, d, "documents")),
         "op7_exact_dedup": lambda s, d: exact_dedup.exact_groups(load(s, d, "documents")),

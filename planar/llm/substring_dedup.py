@@ -213,7 +213,7 @@ def removed_spans(texts: DataFrame, bits: int) -> DataFrame:
     """doc_id, spans: the byte ranges to remove from each document that has any, possibly overlapping."""
     packed = texts.mapInArrow(_anchors(bits), "shard int, keys binary, docs binary, kind string")
     shared = packed.groupBy("shard").applyInPandas(_shared, "doc_id long, key long").groupBy("doc_id").agg(F.collect_list("key").alias("shared"))
-    pieces = texts.join(shared, "doc_id").mapInArrow(_pieces(bits), "shard int, docs binary, begin binary, size binary, data binary")
+    pieces = texts.join(shared.hint("merge"), "doc_id").mapInArrow(_pieces(bits), "shard int, docs binary, begin binary, size binary, data binary")
     found = pieces.groupBy("shard").applyInPandas(_shard_repeats, "doc_id long, start int, end int")
     return found.groupBy("doc_id").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
 
@@ -254,6 +254,6 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     # the texts by id are one exchange, which both joins read
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id IS NOT NULL")
     spans = removed_spans(texts, bits)
-    rows = texts.join(spans, "doc_id", "left")
+    rows = texts.join(spans.hint("merge"), "doc_id", "left")
     nameless = docs.where("doc_id IS NULL").select(F.lit(None).cast("long").alias("doc_id"), "text", F.lit(None).cast("array<struct<start:int,end:int>>").alias("spans"))
     return rows.select("doc_id", "text", "spans").unionByName(nameless).mapInArrow(_digests, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")

@@ -1 +1 @@
-
+"""Geometry expressions and their SQL names."""

@@ -1 +1 @@
-
+"""Range, nearest and join operators with their baselines."""

@@ -120,9 +120,10 @@ def pair_join(left: DataFrame, right: DataFrame, method: str, grow: float = 0.0)
             return pd.DataFrame({c: [] for c in names})
         p, q = boxes_of(a, "mbr_r"), boxes_of(b, "mbr_s", grow)
         i, j = PackedTree(p).join(PackedTree(q)) if method == "tree" else sweep(p, q)
-        return pd.concat([a.drop(columns="pair").iloc[i].reset_index(drop=True), b.drop(columns="pair").iloc[j].reset_index(drop=True)], axis=1)[names]
+        return pd.concat([a.drop(columns="pair").iloc[i].reset_index(drop=True), b.drop(columns="pair_s").iloc[j].reset_index(drop=True)], axis=1)[names]
 
-    return left.groupBy("pair").cogroup(right.groupBy("pair")).applyInPandas(work, schema)
+    # both sides come from one pair table: a new name keeps their columns apart
+    return left.groupBy("pair").cogroup(right.withColumnRenamed("pair", "pair_s").groupBy("pair_s")).applyInPandas(work, schema)
 
 
 def spatial_map(index: SpatialIndex, block_filter: Callable[[Block], bool], fn: Callable, schema) -> DataFrame:
@@ -146,9 +147,9 @@ def spatial_map_pairs(r: SpatialIndex, s: SpatialIndex, fn: Callable, schema, pa
 
     def work(key, a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
         trees = PackedTree(boxes_of(a)), PackedTree(boxes_of(b))
-        return fn(boxes[int(key[0])], trees, (a.drop(columns="pair"), b.drop(columns="pair")))
+        return fn(boxes[int(key[0])], trees, (a.drop(columns="pair"), b.drop(columns="pair_s")))
 
-    return left.groupBy("pair").cogroup(right.groupBy("pair")).applyInPandas(work, schema)
+    return left.groupBy("pair").cogroup(right.withColumnRenamed("pair", "pair_s").groupBy("pair_s")).applyInPandas(work, schema)
 
 
 def range_by_tree(index: SpatialIndex, area) -> DataFrame:

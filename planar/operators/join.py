@@ -83,7 +83,7 @@ def _slot(value: Column, low: Column, high: Column) -> Column:
 def _in_window(rows: DataFrame, mbr: str, grow: float) -> DataFrame:
     w = F.col("window")
     box = g.grown(F.col(mbr), grow) if grow else F.col(mbr)
-    rows = rows.where((box["xmin"] <= w["xmax"] + grow) & (box["xmax"] >= w["xmin"] - grow) & (box["ymin"] <= w["ymax"] + grow) & (box["ymax"] >= w["ymin"] - grow))
+    rows = rows.where(g.overlaps(box, w))
     rows = rows.withColumn("_x", F.explode(F.sequence(_slot(box["xmin"], w["xmin"], w["xmax"]), _slot(box["xmax"], w["xmin"], w["xmax"]))))
     return rows.withColumn("_y", F.explode(F.sequence(_slot(box["ymin"], w["ymin"], w["ymax"]), _slot(box["ymax"], w["ymin"], w["ymax"]))))
 
@@ -131,7 +131,7 @@ def join_distributed(r: SpatialIndex, s: SpatialIndex, theta: str = "overlaps",
         rows = _join_prepared(r, s, theta, local, grow)
     else:
         pairs = prune_pairs(r, s, grow)
-        used = pair_frame(r, pairs)
+        used = pair_frame(r, pairs, grow)
         left = scan_blocks(r, _distinct(a for a, _ in pairs))
         right = scan_blocks(s, _distinct(b for _, b in pairs))
         rows = _join_pairs(left, right, used, theta, grow, local, (r.replicated, s.replicated))
@@ -170,7 +170,7 @@ def _join_prepared(r: SpatialIndex, s: SpatialIndex, theta: str, local: str, gro
     moved = repartition_to(small, large, grow)
     per_block = max(1, sum(b.n_owned for b in small.blocks) // max(1, len(large.blocks)))
     pairs = [(Block(b.pid, b.cell, b.mbr, per_block, 0), b) if r_small else (b, Block(b.pid, b.cell, b.mbr, per_block, 0)) for b in large.blocks]
-    frame = pair_frame(large, pairs)
+    frame = pair_frame(large, pairs, grow)
     fixed = scan_blocks(large, large.blocks)
     left, right = (moved, fixed) if r_small else (fixed, moved)
     # copies of the small side exist only in the large side's cells, so one check of the cell serves both

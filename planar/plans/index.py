@@ -9,7 +9,7 @@ from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import IntegerType
+from pyspark.sql.types import IntegerType, StructField, StructType
 
 from planar.frame import SpatialFrame
 from planar.functions import geometry as g
@@ -121,7 +121,7 @@ def build_index(frame: SpatialFrame, scheme: str, block_target: int | None = Non
     parts = min(max(1, len(cells)), max(8, int(spark.conf.get("spark.sql.shuffle.partitions"))))
     placed.repartition(parts, "pid").sortWithinPartitions(*order).write.mode("overwrite").option("parquet.block.size", 16 << 20).partitionBy("pid").parquet(f"{path}/data")
     lap("write")
-    schema = frame.df.schema.add("pid", IntegerType())
+    schema = StructType([*frame.df.schema.fields, StructField("pid", IntegerType())])
     data = spark.read.schema(schema).parquet(f"{path}/data") if count or frame.df.head(1) else spark.createDataFrame([], schema)
     index = SpatialIndex(data, _describe(data, cells), scheme, frame.kind, frame.ids, {"space": space, "path": path, "local": local, "took": took, "count": count, "tiles": len(cells)})
     index.meta["plan"] = plan
@@ -153,8 +153,6 @@ def save_index(index: SpatialIndex, path: str) -> None:
 def open_index(spark: SparkSession, path: str) -> SpatialIndex:
     import json
 
-    from pyspark.sql.types import StructType
-
     about = spark.read.schema("scheme string, kind string, ids array<string>, space array<double>, schema string, local string").json(f"{path}/about").first()
     blocks = [Block(r["pid"], tuple(r["cell"]) if r["cell"] else None, tuple(r["mbr"]), r["n_rows"], r["n_owned"]) for r in spark.read.schema(CATALOG).parquet(f"{path}/catalog").collect()]
     data = spark.read.schema(StructType.fromJson(json.loads(about["schema"]))).parquet(f"{path}/data")

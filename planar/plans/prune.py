@@ -66,11 +66,11 @@ def prune_pairs(r: SpatialIndex, s: SpatialIndex, grow: float = 0.0, theta: Call
     return [p for p in pairs if theta(*p)] if theta else pairs
 
 
-def pair_frame(index: SpatialIndex, pairs: list[tuple[Block, Block]]) -> DataFrame:
-    """pair, pid_r, pid_s, cell_r, cell_s, window (intersection of the boxes), n_r, n_s: catalog-sized."""
+def pair_frame(index: SpatialIndex, pairs: list[tuple[Block, Block]], grow: float = 0.0) -> DataFrame:
+    """pair, pid_r, pid_s, cell_r, cell_s, window (common part of the boxes, that of s grown), n_r, n_s: catalog-sized."""
     rows = []
     for i, (a, b) in enumerate(pairs):
-        window = (max(a.mbr[0], b.mbr[0]), max(a.mbr[1], b.mbr[1]), min(a.mbr[2], b.mbr[2]), min(a.mbr[3], b.mbr[3]))
+        window = (max(a.mbr[0], b.mbr[0] - grow), max(a.mbr[1], b.mbr[1] - grow), min(a.mbr[2], b.mbr[2] + grow), min(a.mbr[3], b.mbr[3] + grow))
         rows.append((i, a.pid, b.pid, a.cell, b.cell, window, a.n_rows, b.n_rows))
     return index.data.sparkSession.createDataFrame(rows, f"pair int, pid_r int, pid_s int, cell_r {_BOX}, cell_s {_BOX}, window {_BOX}, n_r long, n_s long")
 

@@ -15,13 +15,10 @@ ALPHABET = 2048
 def _types(s: np.ndarray) -> np.ndarray:
     """True where a suffix is smaller than the next one. The last symbol is a sentinel and counts as smaller."""
     n = len(s)
-    step = np.sign(np.diff(s.astype(np.int64)))
-    known = np.flatnonzero(step)
-    at = np.searchsorted(known, np.arange(n - 1))
-    out = np.ones(n, bool)
-    inside = at < len(known)
-    out[:-1][inside] = step[known[at[inside]]] > 0
-    return out
+    rises, changes = s[1:] > s[:-1], s[1:] != s[:-1]
+    # the next place where the symbol changes decides for a run of equals
+    at = np.minimum.accumulate(np.where(changes, np.arange(n - 1), n - 1)[::-1])[::-1]
+    return np.r_[np.r_[rises, True][at], True]
 
 
 def _place(sa: np.ndarray, slots: np.ndarray, chars: np.ndarray, suffixes: np.ndarray, way: int) -> None:
@@ -78,18 +75,32 @@ def _induce(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndar
 
 
 def _by_doubling(names: np.ndarray) -> np.ndarray:
-    rank, step, n = names.astype(np.int64), 1, len(names)
-    while True:
-        following = np.zeros(n, np.int64)
-        following[: n - step] = rank[step:] + 1 if step < n else 0
-        key = rank * (n + 2) + following
-        order = np.argsort(key, kind="stable")
-        fresh = np.r_[0, np.cumsum(key[order][1:] != key[order][:-1])]
-        rank = np.empty(n, np.int64)
-        rank[order] = fresh
-        if fresh[-1] == n - 1 or step >= n:
-            return order
+    """Order of the suffixes of a string of names. A rank is the place where a group of equals begins; only members of
+    groups of two or more are sorted again, by the rank of what follows at twice the distance."""
+    n = len(names)
+    order = np.argsort(names, kind="stable")
+    ordered = names[order]
+    first = np.flatnonzero(np.r_[True, ordered[1:] != ordered[:-1]])
+    sizes = np.diff(np.r_[first, n])
+    rank = np.empty(n, np.int64)
+    rank[order] = np.repeat(first, sizes)
+    active, step = order[np.repeat(sizes > 1, sizes)], 1
+    while len(active):
+        following = np.where(active + step < n, rank[np.minimum(active + step, n - 1)] + 1, 0)
+        key = rank[active] * (n + 2) + following
+        again = np.argsort(key, kind="stable")
+        active, key = active[again], key[again]
+        old = rank[active]
+        group = np.flatnonzero(np.r_[True, old[1:] != old[:-1]])
+        part = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
+        within = part - group[np.searchsorted(group, part, side="right") - 1]
+        sizes = np.diff(np.r_[part, len(key)])
+        rank[active] = np.repeat(old[part] + within, sizes)
+        active = active[np.repeat(sizes > 1, sizes)]
         step *= 2
+    order = np.empty(n, np.int64)
+    order[rank] = np.arange(n)
+    return order
 
 
 def _sorted_lms(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndarray) -> np.ndarray:

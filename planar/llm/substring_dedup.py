@@ -21,7 +21,7 @@ from planar.llm.suffix_array import permuted_prefixes, suffix_array
 
 SPAN, GRAM = 50, 24
 #: Bytes of text whose anchors are found at once, and documents of a shard (about).
-BATCH_BYTES, SHARD_DOCS = 2_000_000, 400
+BATCH_BYTES, SHARD_DOCS = 2_000_000, 1000
 _BASE = 0xD6E8FEB86659FD93
 
 
@@ -183,24 +183,50 @@ def _ranges(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
 
 
 def repeats(docs: np.ndarray, begin: np.ndarray, size: np.ndarray, data: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """doc, first byte and end of what is to go from the pieces of a shard."""
+    """doc, first byte and end of what is to go from the pieces of a shard.
+
+    Equal pieces enter the suffix array once, with their smallest document; that document loses the windows that a
+    smaller one has in another piece, all others lose the whole piece.
+    """
+    blob, ends = data.tobytes(), np.cumsum(size).tolist()
+    known: dict[bytes, int] = {}
+    kind = np.array([known.setdefault(blob[a:b], len(known)) for a, b in zip([0, *ends], ends)], np.int64)
+    first_doc = np.full(len(known), np.iinfo(np.int64).max)
+    np.minimum.at(first_doc, kind, docs)
+    distinct = np.frombuffer(b"".join(known), np.uint8)
+    length = np.array([len(p) for p in known], np.int64)
+    flagged, inside, owner = _earlier_windows(first_doc, length, distinct)
+
+    starts = np.flatnonzero(flagged & ~(np.r_[False, flagged[:-1]] & (inside > 0)))
+    stops = np.flatnonzero(flagged & ~(np.r_[flagged[1:], False] & (np.r_[inside[1:], 0] > 0)))
+    runs = np.bincount(owner[starts], minlength=len(known))
+    firsts = np.cumsum(runs) - runs
+    later = docs > first_doc[kind]
+    own = np.flatnonzero(~later & (runs[kind] > 0))
+    at = _ranges(firsts[kind[own]], runs[kind[own]])
+    of = np.repeat(own, runs[kind[own]])
+    return (
+        np.r_[docs[later], docs[of]],
+        np.r_[begin[later], begin[of] + inside[starts[at]]],
+        np.r_[begin[later] + size[later], begin[of] + inside[stops[at]] + SPAN],
+    )
+
+
+def _earlier_windows(docs: np.ndarray, size: np.ndarray, data: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Where a window of a piece begins that a smaller document has too; place inside the piece and piece of each byte."""
     order = suffix_array(data)
-    prefixes = permuted_prefixes(data, order)
-    group = np.cumsum(prefixes[order] < SPAN)
+    group = np.cumsum(permuted_prefixes(data, order)[order] < SPAN)
     owner = np.repeat(np.arange(len(docs)), size)
     inside = np.arange(len(data)) - np.repeat(np.cumsum(size) - size, size)
-    whole = inside + SPAN <= size[owner]
-    ranked = order[whole[order]]
-    group = group[whole[order]]
-    first = np.flatnonzero(np.r_[True, group[1:] != group[:-1]]) if len(group) else np.empty(0, np.int64)
-    doc = docs[owner[ranked]]
-    least = np.repeat(np.minimum.reduceat(doc, first), np.diff(np.r_[first, len(doc)])) if len(first) else doc
+    whole = (inside + SPAN <= size[owner])[order]
+    ranked, group = order[whole], group[whole]
     flagged = np.zeros(len(data), bool)
-    flagged[ranked[doc > least]] = True
-    starts = np.flatnonzero(flagged & ~(np.r_[False, flagged[:-1]] & (inside > 0)))
-    ends = np.flatnonzero(flagged & ~(np.r_[flagged[1:], False] & (np.r_[inside[1:], 0] > 0)))
-    of = owner[starts]
-    return docs[of], begin[of] + inside[starts], begin[of] + inside[ends] + SPAN
+    if len(group):
+        first = np.flatnonzero(np.r_[True, group[1:] != group[:-1]])
+        doc = docs[owner[ranked]]
+        least = np.repeat(np.minimum.reduceat(doc, first), np.diff(np.r_[first, len(doc)]))
+        flagged[ranked[doc > least]] = True
+    return flagged, inside, owner
 
 
 def _shard_repeats(frame: pd.DataFrame) -> pd.DataFrame:
@@ -252,8 +278,8 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     """
     bits = min(20, max(4, int(np.ceil(np.log2(max(1, docs.count() / SHARD_DOCS))))))
     # the texts by id are one exchange, which both joins read
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id IS NOT NULL")
+    texts = docs.select("doc_id", "text").where("doc_id IS NOT NULL")
     spans = removed_spans(texts, bits)
     rows = texts.join(spans.hint("merge"), "doc_id", "left")
-    nameless = docs.where("doc_id IS NULL").select(F.lit(None).cast("long").alias("doc_id"), "text", F.lit(None).cast("array<struct<start:int,end:int>>").alias("spans"))
+    nameless = docs.where("doc_id IS NULL").select("doc_id", "text", F.lit(None).cast("array<struct<start:int,end:int>>").alias("spans"))
     return rows.select("doc_id", "text", "spans").unionByName(nameless).mapInArrow(_digests, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")

@@ -43,6 +43,14 @@ def _gram_hashes(data: np.ndarray, size: int) -> np.ndarray:
         return now ^ (now >> np.uint64(29))
 
 
+def _mixed(hashes: np.ndarray) -> np.ndarray:
+    """Least values crowd at zero; mixed again they spread evenly over the shards."""
+    with np.errstate(over="ignore"):
+        out = (hashes ^ (hashes >> np.uint64(33))) * np.uint64(0xFF51AFD7ED558CCD)
+        out = (out ^ (out >> np.uint64(29))) * np.uint64(0xC4CEB9FE1A85EC53)
+        return out ^ (out >> np.uint64(32))
+
+
 def _least_at(values: np.ndarray, width: int) -> np.ndarray:
     """Position of the least value, the first of equals, in every window of `width` values."""
     n = len(values) - width + 1
@@ -73,7 +81,7 @@ def stretches(texts: list[bytes]) -> tuple[np.ndarray, ...]:
     own, anchor = owner[windows], at[windows]
     first = np.flatnonzero(np.r_[True, (anchor[1:] != anchor[:-1]) | (own[1:] != own[:-1])])
     runs = np.diff(np.r_[first, len(windows)])
-    return own[first], hashes[anchor[first]], windows[first] - starts[own[first]], runs
+    return own[first], _mixed(hashes[anchor[first]]), windows[first] - starts[own[first]], runs
 
 
 def _batches(batch: pa.RecordBatch) -> Iterator[tuple[list, list[bytes], slice]]:

@@ -14,6 +14,8 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -148,9 +150,11 @@ def _shared(frame: pd.DataFrame) -> pd.DataFrame:
 
 
 def _pieces(bits: int):
-    """Per shard and batch: the bytes around the shared anchors, with document, first byte and length of each."""
+    """Per shard and batch: the bytes around the shared anchors, with document, first byte and length of each, packed
+    more tightly than the shuffle's own compression does."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        pack = zstandard.ZstdCompressor(level=3).compress
         for batch in batches:
             lists = batch.column("shared")
             for ids, texts, part in _batches(batch):
@@ -171,7 +175,8 @@ def _pieces(bits: int):
                 rows = []
                 for a, b in zip(np.r_[0, cuts], np.r_[cuts, len(shard)]):
                     data = joined[_ranges(offsets[a:b], size[a:b])].tobytes()
-                    rows.append((int(shard[a]), docs[a:b].tobytes(), begin[a:b].astype(np.int32).tobytes(), size[a:b].astype(np.uint8).tobytes(), data))
+                    parts = docs[a:b].tobytes(), begin[a:b].astype(np.int32).tobytes(), size[a:b].astype(np.uint8).tobytes(), data
+                    rows.append((int(shard[a]), *map(pack, parts)))
                 yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int32(), pa.binary(), pa.binary(), pa.binary(), pa.binary()))], names=["shard", "docs", "begin", "size", "data"])
 
     return work
@@ -238,7 +243,8 @@ def _earlier_windows(docs: np.ndarray, size: np.ndarray, data: np.ndarray) -> tu
 
 
 def _shard_repeats(frame: pd.DataFrame) -> pd.DataFrame:
-    read = lambda name, kind: np.concatenate([np.frombuffer(x, kind) for x in frame[name]])
+    unpack = zstandard.ZstdDecompressor().decompress
+    read = lambda name, kind: np.concatenate([np.frombuffer(unpack(x), kind) for x in frame[name]])
     doc, start, end = repeats(read("docs", np.int64), read("begin", np.int32).astype(np.int64), read("size", np.uint8).astype(np.int64), read("data", np.uint8))
     return pd.DataFrame({"doc_id": doc, "start": start.astype(np.int32), "end": end.astype(np.int32)})
 

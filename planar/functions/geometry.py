@@ -23,11 +23,12 @@ def point(x, y) -> Column:
 
 
 def rectangle(x1, y1, x2, y2) -> Column:
-    """Box of any two opposite corners; null if a coordinate is null or NaN."""
+    """Box of any two opposite corners; null if a coordinate is null or NaN, or if infinities of both signs meet."""
     a, b, c, d = _d(x1), _d(y1), _d(x2), _d(y2)
     box = F.struct(F.least(a, c).alias("xmin"), F.least(b, d).alias("ymin"), F.greatest(a, c).alias("xmax"), F.greatest(b, d).alias("ymax"))
-    bad = reduce(lambda p, q: p | q, [v.isNull() | F.isnan(v) for v in (a, b, c, d)])
-    return F.when(~bad, box)
+    # one sum stands for four tests: the fewer times a coordinate is named, the shorter the generated code
+    total = a + b + c + d
+    return F.when(total.isNotNull() & ~F.isnan(total), box)
 
 
 def segment(x1, y1, x2, y2) -> Column:

@@ -73,15 +73,19 @@ def _spread(value, low: float, high: float):
     return F.least(F.greatest(F.floor(share * 65535), F.lit(0)), F.lit(65535)).cast("long")
 
 
-def z_order(box, space) -> object:
+def _widened(value, step: int, mask: int):
+    """One step of spreading bits apart. The lambda binds the value: written out, four steps would repeat it 16 times."""
+    return F.element_at(F.transform(F.array(value), lambda v: v.bitwiseOR(F.shiftleft(v, step)).bitwiseAND(F.lit(mask).cast("long"))), 1)
+
+
+def z_order(box, space):
     """Bits of the centre's coordinates interleaved."""
-    out = None
+    parts = []
     for value, shift in ((_spread((box["xmin"] + box["xmax"]) / 2, space[0], space[2]), 0), (_spread((box["ymin"] + box["ymax"]) / 2, space[1], space[3]), 1)):
         for step, mask in ((8, 0x00FF00FF), (4, 0x0F0F0F0F), (2, 0x33333333), (1, 0x55555555)):
-            value = value.bitwiseOR(F.shiftleft(value, step)).bitwiseAND(F.lit(mask).cast("long"))
-        value = F.shiftleft(value, shift)
-        out = value if out is None else out.bitwiseOR(value)
-    return out
+            value = _widened(value, step, mask)
+        parts.append(F.shiftleft(value, shift))
+    return parts[0].bitwiseOR(parts[1])
 
 
 def partitioner(frame: SpatialFrame, scheme: str, blocks: int, space, count: int, seed: int = 0, sample_share: float = part.SAMPLE_SHARE, sample_cap: int = part.SAMPLE_CAP, quantiles: bool = False):

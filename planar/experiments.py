@@ -119,7 +119,7 @@ def experiment(name: str, spark: SparkSession, d: str, blocks: int = 256, k: int
                 yield from _knn_rows(points, {scheme: index}, min(k, 100), at, scan=False, closeness=c)
     elif name == "W14a":
         segs = fx.segs_events(spark, d)
-        yield from _join_rows(segs.where("event_type <> 'purchase' AND user_id % 3 = 0"), segs.where("event_type = 'purchase' AND user_id % 3 = 0"), (48, 16), plans=("auto",))
+        yield from _join_rows(segs.where("event_type <> 'purchase'"), segs.where("event_type = 'purchase'"), (48, 16), plans=("auto",))
     elif name == "W14b":
         wide = fx.rects_synth(spark, d, 1000)
         for part in (1, 2, 4, 8):

@@ -146,7 +146,7 @@ def _rect_join(spark, d, left="rtree", right=None, **options) -> DataFrame:
 
 
 def _seg_join(spark, d, scheme, **options) -> DataFrame:
-    wheres = "event_type = 'view' AND user_id % 3 = 0", "event_type = 'purchase' AND user_id % 3 = 0"
+    wheres = "event_type = 'view'", "event_type = 'purchase'"
     r, s = (indexed(spark, d, "segs_events", scheme, w) for w in wheres)
     return _pairs(join.join_distributed(r, s, **options))
 
@@ -302,8 +302,7 @@ def _table() -> dict[str, tuple[Query, str | None]]:
     out["join_dj_mixed_repart_rects"] = (partial(_rect_join, left="rtree", right="rplus", preprocess="always"), sql)
     for local in ("nested", "sweep", "tree"):
         out[f"join_dj_{local}_rects"] = (partial(_rect_join, left="rplus", preprocess="never", local=local), sql)
-    small = "user_id % 3 = 0"
-    segs = [f"SELECT * FROM ({SQL['segs_events']}) WHERE event_type = '{t}' AND {small}" for t in ("view", "purchase")]
+    segs = [f"SELECT * FROM ({SQL['segs_events']}) WHERE event_type = '{t}'" for t in ("view", "purchase")]
     for scheme in ("rtree", "rplus"):
         out[f"join_dj_{scheme}_segs"] = (lambda s, d, x=scheme: _seg_join(s, d, x, preprocess="never"), _join_sql(*segs))
     out["join_segs_refined"] = (lambda s, d: _seg_join(s, d, "rplus", refine=_crossing()), _join_sql(*segs, cond=_cross_sql(("r.x1", "r.y1", "r.x2", "r.y2"), ("s.x1", "s.y1", "s.x2", "s.y2"))))

@@ -322,8 +322,7 @@ def _table() -> dict[str, tuple[Query, str | None]]:
         op = getattr(join, f"spatial_{kind}")
         out[f"spatial_{kind}"] = (lambda s, d, op=op: _ids(op(_of(s, d, "rplus", _O), _of(s, d, "rplus", _F))), f"SELECT id FROM ({o}) r WHERE {clause} (SELECT 1 FROM ({f_}) s WHERE {_meet('r', 's')})")
     out["spatial_left"] = (lambda s, d: _pairs(join.spatial_left(_of(s, d, "rplus", _O), _of(s, d, "rplus", _F))), f"SELECT r.id AS id_r, s.id AS id_s FROM ({o}) r LEFT JOIN ({f_}) s ON {_meet('r', 's')}")
-    tiny = " AND l_orderkey % 16 = 0"
-    out["join_brute_small"] = (lambda s, d: _pairs(join.join_brute(frame(s, d, _O + tiny, 10_000), frame(s, d, _F + tiny, 10_000))), _join_sql(*[f"SELECT * FROM ({_rects(10_000)}) WHERE {w}{tiny}" for w in (_O, _F)]))
+    out["join_brute_small"] = (lambda s, d: _pairs(join.join_brute(fx.pts_customer(s, d), fx.polys_part(s, d))), _join_sql(SQL["pts_customer"], SQL["polys_part"]))
     out["interval_join_1d"] = (
         lambda s, d: _pairs(join.interval_join(fx.polys_part(s, d).df.selectExpr("id", "cx - r as lo", "cx + r as hi"), fx.pts_customer(s, d).df.selectExpr("id", "x as lo", "x as hi"), 200.0)),
         f"SELECT p.id AS id_r, c.id AS id_s FROM ({SQL['polys_part']}) p JOIN ({SQL['pts_customer']}) c ON c.x BETWEEN p.cx - p.r AND p.cx + p.r",

@@ -16,7 +16,13 @@ def tables(spark, tmp_path_factory):
     draw, path, rows = random.Random(5), tmp_path_factory.mktemp("small"), {}
     start = datetime.datetime(2024, 1, 1)
     rows["events"] = [(i, draw.randint(0, 11), draw.choice(("view", "purchase", "click")), start + datetime.timedelta(seconds=draw.randint(0, 400)), draw.randint(0, 90) / 100) for i in range(200)]
-    schemas = {"events": "event_id long, user_id long, event_type string, ts timestamp_ntz, value double"}
+    rows["customer"] = [(i, draw.randint(-99_999, 999_999) / 100) for i in range(1, 81)]
+    rows["part"] = [(i, 900 + draw.randint(0, 10_000) / 10, draw.randint(1, 500)) for i in range(1, 61)]
+    schemas = {
+        "events": "event_id long, user_id long, event_type string, ts timestamp_ntz, value double",
+        "customer": "c_custkey long, c_acctbal double",
+        "part": "p_partkey long, p_retailprice double, p_size int",
+    }
     for name, schema in schemas.items():
         spark.createDataFrame(rows[name], schema).write.parquet(str(path / f"{name}.parquet"))
     return str(path), rows
@@ -59,3 +65,11 @@ def test_segments_of_all_users(spark, tables, name, exact):
     found = [(r, s) for r in segs["view"] for s in segs["purchase"] if boxes_meet(r, s) and (not exact or cross(r, s))]
     assert {r[1] % 3 for r, _ in found} == {s[1] % 3 for _, s in found} == {0, 1, 2}
     assert pairs_of(spark, path, name) == sorted((r[0], s[0]) for r, s in found)
+
+
+def test_all_customers_and_parts(spark, tables):
+    path, rows = tables
+    points = [(i, (round(v * 100) + 100_000) % 10_000, i * 104_729 % 10_000) for i, v in rows["customer"]]
+    squares = [(i, (round(v * 10) - 9_000) * 10, i * 7_919 % 10_000, 2 * r) for i, v, r in rows["part"]]
+    found = sorted((c, p) for c, x, y in points for p, cx, cy, r in squares if abs(x - cx) <= r and abs(y - cy) <= r)
+    assert found and pairs_of(spark, path, "join_brute_small") == found

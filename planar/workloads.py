@@ -309,7 +309,7 @@ def _table() -> dict[str, tuple[Query, str | None]]:
     inside = "abs(r.x - s.cx) + abs(r.y - s.cy) <= s.r"
     out["join_points_polys_refined"] = (lambda s, d: _pairs(_customers_in_parts(s, d)), _join_sql(SQL["pts_customer"], SQL["polys_part"], inside))
     out["points_per_polygon"] = (lambda s, d: _customers_in_parts(s, d).groupBy(F.col("id_s").alias("id")).agg(F.count("*").alias("n")), f"SELECT id_s AS id, count(*) AS n FROM ({_join_sql(SQL['pts_customer'], SQL['polys_part'], inside)}) GROUP BY id_s")
-    out["self_join_rects"] = (lambda s, d: _pairs(join.self_join(_of(s, d, "rplus", _O))), _join_sql(o, o, "r.id < s.id"))
+    out["self_join_rects"] = (lambda s, d: _pairs(join.self_join(_of(s, d, "rplus", None))), _join_sql(_rects(1000), _rects(1000), "r.id < s.id"))
     for theta, cond in (("contains", "r.xmin <= s.xmin AND r.xmax >= s.xmax AND r.ymin <= s.ymin AND r.ymax >= s.ymax"), ("within", "s.xmin <= r.xmin AND s.xmax >= r.xmax AND s.ymin <= r.ymin AND s.ymax >= r.ymax")):
         big, little = (f"SELECT * FROM ({_rects(10_000)}) WHERE {_O}", f"SELECT * FROM ({_rects(1)}) WHERE {_F}")
         pair = (lambda s, d: (_of(s, d, "rplus", _O, 10_000), _of(s, d, "rplus", _F, 1))) if theta == "contains" else (lambda s, d: (_of(s, d, "rtree", _F, 1), _of(s, d, "rtree", _O, 10_000)))

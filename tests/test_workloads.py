@@ -18,9 +18,11 @@ def tables(spark, tmp_path_factory):
     rows["events"] = [(i, draw.randint(0, 11), draw.choice(("view", "purchase", "click")), start + datetime.timedelta(seconds=draw.randint(0, 400)), draw.randint(0, 90) / 100) for i in range(200)]
     rows["customer"] = [(i, draw.randint(-99_999, 999_999) / 100) for i in range(1, 81)]
     rows["part"] = [(i, 900 + draw.randint(0, 10_000) / 10, draw.randint(1, 500)) for i in range(1, 61)]
+    rows["lineitem"] = [(i // 12, 3, 2, 1, 1 + 4 * (i % 12), draw.randint(0, 3_000) / 100, draw.randint(0, 10) / 100, draw.choice("OF")) for i in range(120)]
     schemas = {
         "events": "event_id long, user_id long, event_type string, ts timestamp_ntz, value double",
         "customer": "c_custkey long, c_acctbal double",
+        "lineitem": "l_orderkey long, l_partkey long, l_suppkey long, l_linenumber long, l_quantity long, l_extendedprice double, l_discount double, l_linestatus string",
         "part": "p_partkey long, p_retailprice double, p_size int",
     }
     for name, schema in schemas.items():
@@ -73,3 +75,14 @@ def test_all_customers_and_parts(spark, tables):
     squares = [(i, (round(v * 10) - 9_000) * 10, i * 7_919 % 10_000, 2 * r) for i, v, r in rows["part"]]
     found = sorted((c, p) for c, x, y in points for p, cx, cy, r in squares if abs(x - cx) <= r and abs(y - cy) <= r)
     assert found and pairs_of(spark, path, "join_brute_small") == found
+
+
+def test_self_join_of_all_boxes(spark, tables):
+    path, rows = tables
+    boxes = []
+    for o, p, s, n, q, price, discount, status in rows["lineitem"]:
+        x, y = round(price * 100) % 1_000_000, (o * 7_919 + p * 104_729 + s * 1_299_709 + n * 15_485_863) % 1_000_000
+        boxes.append((((((o * 20_000 + p) * 1_000 + s) * 8 + n) * 64 + q), x, y, x + q * 20, y + round(discount * 100) * 100, status))
+    found = [(a, b) for a in boxes for b in boxes if a[0] < b[0] and a[1] <= b[3] and b[1] <= a[3] and a[2] <= b[4] and b[2] <= a[4]]
+    assert {a[5] + b[5] for a, b in found} == {"OO", "OF", "FO", "FF"}
+    assert pairs_of(spark, path, "self_join_rects") == sorted((a[0], b[0]) for a, b in found)

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import tempfile
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 #: ASCII white space of the contracts: space and 0x09 to 0x0D.
@@ -53,3 +53,21 @@ def join_groups(rows: DataFrame, groups: DataFrame, key: str, members: str, tota
 def keep_rows(docs: DataFrame, dropped: DataFrame) -> DataFrame:
     """documents without the rows whose doc_id is in `dropped`; rows without a doc_id stay."""
     return docs.join(dropped.select("doc_id").distinct(), "doc_id", "left_anti").select(docs.columns)
+
+
+def one_of_each(docs: DataFrame, dropped: DataFrame, repeated: DataFrame, kept: DataFrame, mark: Column) -> DataFrame:
+    """documents less `dropped` (doc_id); of rows that share a doc_id or have none, one for each row of `kept`.
+
+    Such rows cannot get their decision back by the id alone. `repeated` (doc_id) names them, null among them if there
+    is one, and they are told apart by `mark`, a column of `docs`, as `kept` (doc_id, mark) has it. Only they are
+    shuffled for it; where there are none, the plan is that of keep_rows.
+    """
+    repeated = durable(repeated.select("doc_id"))
+    if repeated.isEmpty():
+        return keep_rows(docs, dropped)
+    named = docs.where("doc_id IS NOT NULL")
+    once = keep_rows(named.join(repeated, "doc_id", "left_anti"), dropped)
+    again = named.join(repeated, "doc_id", "left_semi").select(docs.columns).unionByName(docs.where("doc_id IS NULL"))
+    kept = kept.select(F.col("doc_id").alias("_id"), F.col("mark").alias("_kept"))
+    again = again.withColumn("_mark", mark).join(kept, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_mark") == F.col("_kept")), "left_semi")
+    return once.unionByName(again.dropDuplicates(["doc_id", "_mark"]).select(docs.columns))

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from planar.llm.common import SPACES, durable, join_groups, keep_rows, present
+from planar.llm.common import SPACES, durable, join_groups, one_of_each, present
 
 
 def normalised(text: Column) -> Column:
@@ -54,8 +54,11 @@ def _resolved(docs, placed, clashing, text, hash_of) -> DataFrame:
 
 
 def drop_copies(docs: DataFrame) -> DataFrame:
-    """`docs` with one document of each group of equal texts."""
-    return keep_rows(docs, exact_groups(docs).where("not kept"))
+    """`docs` with one row of each group of equal texts; rows that share an id, or have none, are told apart by their text."""
+    groups = durable(exact_groups(docs))
+    repeated = groups.groupBy("doc_id").count().where("count > 1 OR doc_id IS NULL")
+    kept = groups.where("kept").select("doc_id", F.col("text_sha256").alias("mark"))
+    return one_of_each(docs, groups.where("not kept"), repeated, kept, F.sha2(normalised(F.col("text")), 256))
 
 
 ORACLE = r"""

@@ -17,8 +17,9 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType
 
-from planar.llm.common import durable, join_groups, keep_rows
+from planar.llm.common import durable, join_groups, one_of_each
 from planar.llm.components import components
 
 SHINGLE, SEED, RADIUS = 4, 42, 4
@@ -170,12 +171,8 @@ def ball_links(distinct: DataFrame, count: int) -> DataFrame:
     return sent.groupBy("part").applyInPandas(_links_of(bits), "a long, b long").distinct()
 
 
-def near_groups(docs: DataFrame) -> DataFrame:
-    """doc_id, fingerprint (16 hex digits), component_id (smallest doc_id reachable), one row per row of `docs`.
-
-    Equal fingerprints are one node; a null doc_id is never the smallest where another exists. Repeated rows give
-    repeated rows. Other columns are not looked at.
-    """
+def _grouped(docs: DataFrame) -> DataFrame:
+    """doc_id, fp, component (one of its fingerprints), component_id, one row per row of `docs`."""
     marked = durable(fingerprints(docs))
     nodes = marked.groupBy("fp").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("members"))
     nodes = durable(nodes)
@@ -183,12 +180,29 @@ def near_groups(docs: DataFrame) -> DataFrame:
     named = nodes.join(linked.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "first_id", "members", F.coalesce("component", "fp").alias("component"))
     heads = linked.join(nodes.select(F.col("fp").alias("node"), "first_id"), "node").groupBy("component").agg(F.min("first_id").alias("least_id"))
     # only linked fingerprints can have another head than their own first id
-    joined = named.join(heads, "component", "left").select("fp", "members", F.coalesce("least_id", "first_id").alias("component_id"))
-    placed = join_groups(marked, durable(joined), "fp", "members", marked.count())
-    return placed.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    joined = named.join(heads, "component", "left").select("fp", "members", "component", F.coalesce("least_id", "first_id").alias("component_id"))
+    return join_groups(marked, durable(joined), "fp", "members", marked.count())
+
+
+def near_groups(docs: DataFrame) -> DataFrame:
+    """doc_id, fingerprint (16 hex digits), component_id (smallest doc_id reachable), one row per row of `docs`.
+
+    Equal fingerprints are one node; a null doc_id is never the smallest where another exists. Repeated rows give
+    repeated rows. Other columns are not looked at.
+    """
+    return _grouped(docs).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+@F.pandas_udf(LongType())
+def _fp(texts: pd.Series) -> pd.Series:
+    return pd.Series(np.array([fingerprint((t or "").encode()) for t in texts], np.uint64).view(np.int64))
 
 
 def drop_near_copies(docs: DataFrame) -> DataFrame:
-    """`docs` with one document, that of the smallest id, of each component."""
-    groups = near_groups(docs)
-    return keep_rows(docs, groups.where("doc_id <> component_id"))
+    """`docs` with one row, of the smallest id, of each component; rows that share an id, or have none, are told apart
+    by their fingerprint."""
+    groups = durable(_grouped(docs))
+    repeated = groups.groupBy("doc_id").count().where("count > 1 OR doc_id IS NULL")
+    heads = groups.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "fp")).alias("head"))
+    kept = heads.select("head.doc_id", F.col("head.fp").alias("mark"))
+    return one_of_each(docs, groups.where("doc_id <> component_id"), repeated, kept, _fp("text"))

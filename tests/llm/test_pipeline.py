@@ -6,7 +6,7 @@ import random
 import re
 
 import corpus_pipeline
-from planar.llm import byte_bpe, mixing, quality_rules, simhash_dedup
+from planar.llm import byte_bpe, exact_dedup, mixing, quality_rules, simhash_dedup
 from tests.llm.test_operators import prose, table
 
 
@@ -30,3 +30,15 @@ def test_run(spark, tmp_path):
     ids = {r["doc_id"]: r["ids"] for r in byte_bpe.encode(table(spark, left)).collect()}
     assert all(r["ids"] == ids[r["doc_id"]] and r["token_count"] == len(r["ids"]) for r in got)
     assert len(corpus_pipeline.STAGES) == 5
+
+
+def test_dedup_counts_rows(spark):
+    draw = random.Random(8)
+    a, b, c, d = (prose(draw, 40) for _ in range(4))
+    rows = [(1, a), (1, a), (1, a.replace(" ", "  ")), (2, a), (2, b), (3, c), (4, c), (None, b), (None, d), (None, d), (5, None), (5, None)]
+    want = [("1", a), ("2", b), ("3", c), ("5", None), ("None", d)]
+    assert len({r["component_id"] for r in simhash_dedup.near_groups(table(spark, [(i, t) for i, t in enumerate((a, b, c, d, None))])).collect()}) == 5
+    for drop in (exact_dedup.drop_copies, simhash_dedup.drop_near_copies):
+        left = drop(table(spark, rows))
+        assert left.columns == table(spark, rows).columns
+        assert sorted((str(r["doc_id"]), r["text"] and " ".join(r["text"].split())) for r in left.collect()) == want

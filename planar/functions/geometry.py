@@ -40,7 +40,9 @@ def polygon(*corners: Column) -> Column:
 
 
 def box_of_point(p: Column) -> Column:
-    return rectangle(p["x"], p["y"], p["x"], p["y"])
+    x, y = p["x"], p["y"]
+    total = x + y
+    return F.when(total.isNotNull() & ~F.isnan(total), F.struct(x.alias("xmin"), y.alias("ymin"), x.alias("xmax"), y.alias("ymax")))
 
 
 def mbr_of(geometry: Column, kind: str) -> Column:

@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import time
-import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
@@ -14,6 +13,7 @@ from pyspark.sql.types import IntegerType, StructField, StructType
 from planar.frame import SpatialFrame
 from planar.functions import geometry as g
 from planar.plans import partitioners as part
+from planar.storage import workspace
 
 SCHEMES = ("grid", "rtree", "rplus")
 _BOX = "struct<xmin:double,ymin:double,xmax:double,ymax:double>"
@@ -57,16 +57,6 @@ def catalog_frame(spark: SparkSession, blocks: list[Block]) -> DataFrame:
     return spark.createDataFrame([(b.pid, b.cell, b.mbr, b.n_rows, b.n_owned) for b in blocks], CATALOG)
 
 
-def workspace(spark: SparkSession) -> str:
-    """A new folder that all executors share: in the session's checkpoint folder, else one of this process's own."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if base is None:
-        import tempfile
-
-        base = tempfile.mkdtemp(prefix="planar-")
-    return f"{base.rstrip('/')}/planar-{uuid.uuid4().hex}"
-
-
 def _spread(value, low: float, high: float):
     """A coordinate on a scale of 0 to 65535."""
     share = (value - low) / (high - low) if high > low else F.lit(0.0)

@@ -18,6 +18,7 @@ import pyarrow.compute  # noqa: F401
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ByteType, IntegerType, LongType, ShortType
 
 from planar.llm.suffix_array import permuted_prefixes, suffix_array
 
@@ -86,17 +87,26 @@ def stretches(texts: list[bytes]) -> tuple[np.ndarray, ...]:
     return own[first], _mixed(hashes[anchor[first]]), windows[first] - starts[own[first]], runs
 
 
-def _batches(batch: pa.RecordBatch) -> Iterator[tuple[list, list[bytes], slice]]:
-    ids, texts = batch.column("doc_id").to_pylist(), batch.column("text").cast(pa.large_binary()).to_pylist()
-    first, size = 0, 0
-    for i, text in enumerate([*texts, None]):
-        if text is None and i < len(texts):
-            texts[i] = text = b""
-        if i == len(texts) or size and size + len(text) > BATCH_BYTES:
-            if first < i:
-                yield ids[first:i], texts[first:i], slice(first, i)
-            first, size = i, 0
-        size += len(text or b"")
+def _batches(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, list[bytes], np.ndarray]]:
+    """Row numbers, texts and their first bytes, BATCH_BYTES at a time. A longer text comes in parts; neighbours share
+    SPAN - 1 bytes, so that every window lies in one part."""
+    rows: list[int] = []
+    texts: list[bytes] = []
+    begins: list[int] = []
+    size = 0
+    for i, text in enumerate(batch.column("text").cast(pa.large_binary()).to_pylist()):
+        text = text or b""
+        for at in range(0, max(1, len(text) - SPAN + 1), BATCH_BYTES):
+            part = text[at : at + BATCH_BYTES + SPAN - 1] if len(text) > BATCH_BYTES else text
+            if size and size + len(part) > BATCH_BYTES:
+                yield np.array(rows), texts, np.array(begins, np.int64)
+                rows, texts, begins, size = [], [], [], 0
+            rows.append(i)
+            texts.append(part)
+            begins.append(at)
+            size += len(part)
+    if rows:
+        yield np.array(rows), texts, np.array(begins, np.int64)
 
 
 def _narrow(values: np.ndarray) -> tuple[bytes, str]:
@@ -106,82 +116,141 @@ def _narrow(values: np.ndarray) -> tuple[bytes, str]:
     return steps.astype(kind).tobytes(), kind
 
 
+def _cut(shard: np.ndarray) -> Iterator[tuple[int, int]]:
+    """Ranges of equal neighbours."""
+    cuts = np.flatnonzero(np.diff(shard)) + 1
+    return ((a, b) for a, b in zip(np.r_[0, cuts].tolist(), np.r_[cuts, len(shard)].tolist()) if a < b)
+
+
+def _key(anchor: np.ndarray, bits: int) -> np.ndarray:
+    """Shard and, below it, the next 40 bits of an anchor; fewer beyond 2^23 shards. Two anchors of one key make a
+    stretch travel for nothing and change no answer."""
+    return (anchor >> np.uint64(1 + max(0, 23 - bits))).astype(np.int64)
+
+
+def _shard(key: np.ndarray, bits: int) -> np.ndarray:
+    return key >> np.int64(min(40, 63 - bits))
+
+
 def _anchors(bits: int):
-    """Per shard and batch: the anchors' next 40 bits and the ids of their documents, each pair once."""
+    """Per shard and batch: the anchors' keys and the ids of their documents.
+
+    Of the documents of a batch that have an anchor in common, the smallest and the greatest stand for all in the
+    shard: they tell it that there are two. Those between are known to share it, and go to a lot of their own (a
+    negative shard) without passing through the shard, which a frequent anchor would flood.
+    """
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            docs, hashes = [np.empty(0, np.int64)], [np.empty(0, np.uint64)]
-            for ids, texts, _ in _batches(batch):
+        for number, batch in enumerate(batches):
+            ids = batch.column("doc_id").to_numpy()
+            docs, keys = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
+            for rows, texts, _ in _batches(batch):
                 owner, anchor, _, _ = stretches(texts)
-                docs.append(np.array(ids, np.int64)[owner])
-                hashes.append(anchor)
-            docs_, hashes_ = np.concatenate(docs), np.concatenate(hashes)
-            shard = (hashes_ >> np.uint64(64 - bits)).astype(np.int64)
-            order = np.lexsort((hashes_, docs_, shard))
-            docs_, hashes_, shard = docs_[order], hashes_[order], shard[order]
-            once = np.r_[True, (docs_[1:] != docs_[:-1]) | (hashes_[1:] != hashes_[:-1])] if len(docs_) else np.empty(0, bool)
-            docs_, hashes_, shard = docs_[once], hashes_[once], shard[once]
-            keys = (hashes_ >> np.uint64(24 - bits)) & np.uint64((1 << 40) - 1)
-            cuts = np.flatnonzero(np.diff(shard)) + 1
-            rows = []
-            for a, b in zip(np.r_[0, cuts], np.r_[cuts, len(shard)]):
-                if a < b:
-                    packed, kind = _narrow(docs_[a:b])
-                    rows.append((int(shard[a]), np.ascontiguousarray(keys[a:b]).view(np.uint8).reshape(-1, 8)[:, :5].tobytes(), packed, kind))
-            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int32(), pa.binary(), pa.binary(), pa.string()))], names=["shard", "keys", "docs", "kind"])
+                docs.append(ids[rows[owner]])
+                keys.append(_key(anchor, bits))
+            doc, key = np.concatenate(docs), np.concatenate(keys)
+            order = np.lexsort((doc, key))
+            doc, key = doc[order], key[order]
+            other = np.r_[True, key[1:] != key[:-1]] if len(key) else np.empty(0, bool)
+            once = other | np.r_[True, doc[1:] != doc[:-1]][: len(doc)]
+            doc, key, other = doc[once], key[once], other[once]
+            between = ~other & ~np.r_[other[1:], True][: len(other)]
+            out = []
+            sent, lot = np.flatnonzero(~between), np.flatnonzero(between)
+            shard = _shard(key[sent], bits)
+            sent = sent[np.lexsort((key[sent], doc[sent], shard))]
+            shard = _shard(key[sent], bits)
+            low = np.int64((1 << 40) - 1)
+            for a, b in _cut(shard):
+                packed, kind = _narrow(doc[sent[a:b]])
+                out.append((int(shard[a]), np.ascontiguousarray(key[sent[a:b]] & low).view(np.uint8).reshape(-1, 8)[:, :5].tobytes(), packed, kind))
+            if len(lot):
+                packed, kind = _narrow(doc[lot])
+                out.append((-1 - _salt(ids, number), key[lot].tobytes(), packed, kind))
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], t) for i, t in enumerate((pa.int32(), pa.binary(), pa.binary(), pa.string()))], names=["shard", "keys", "docs", "kind"])
 
     return work
 
 
-def _shared(frame: pd.DataFrame) -> pd.DataFrame:
-    """doc_id and anchor key of the anchors of one shard that two documents have."""
-    keys = np.frombuffer(b"".join(frame["keys"]), np.uint8).reshape(-1, 5)
-    wide = np.zeros((len(keys), 8), np.uint8)
-    wide[:, :5] = keys
-    key = wide.view(np.int64).ravel()
-    docs = np.concatenate([np.cumsum(np.frombuffer(d, k).astype(np.int64)) for d, k in zip(frame["docs"], frame["kind"])])
-    order = np.argsort(key, kind="stable")
-    key, docs = key[order], docs[order]
-    first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
-    many = np.minimum.reduceat(docs, first) != np.maximum.reduceat(docs, first)
-    keep = np.repeat(many, np.diff(np.r_[first, len(key)]))
-    return pd.DataFrame({"doc_id": docs[keep], "key": key[keep] | np.int64(int(frame["shard"].iloc[0]) << 40)})
+def _salt(ids: np.ndarray, number: int) -> int:
+    """A lot that this batch's finished rows travel in."""
+    return int(hashlib.md5(np.array([ids[0] if len(ids) else 0, number], np.int64).tobytes()).hexdigest()[:7], 16)
+
+
+def _shared(bits: int):
+    def work(frame: pd.DataFrame) -> pd.DataFrame:
+        """doc_id and anchor key of the anchors of one shard that two documents have."""
+        shard = int(frame["shard"].iloc[0])
+        docs = np.concatenate([np.cumsum(np.frombuffer(d, k).astype(np.int64)) for d, k in zip(frame["docs"], frame["kind"])])
+        if shard < 0:
+            return pd.DataFrame({"doc_id": docs, "key": np.frombuffer(b"".join(frame["keys"]), np.int64)})
+        keys = np.frombuffer(b"".join(frame["keys"]), np.uint8).reshape(-1, 5)
+        wide = np.zeros((len(keys), 8), np.uint8)
+        wide[:, :5] = keys
+        key = wide.view(np.int64).ravel()
+        order = np.argsort(key, kind="stable")
+        key, docs = key[order], docs[order]
+        first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
+        many = np.minimum.reduceat(docs, first) != np.maximum.reduceat(docs, first)
+        keep = np.repeat(many, np.diff(np.r_[first, len(key)]))
+        # beyond 2^23 shards the stored 40 bits reach into those of the shard, which are the same
+        return pd.DataFrame({"doc_id": docs[keep], "key": key[keep] | np.int64(shard << min(40, 63 - bits))})
+
+    return work
 
 
 def _pieces(bits: int):
     """Per shard and batch: the bytes around the shared anchors, with document, first byte and length of each, packed
-    more tightly than the shuffle's own compression does."""
+    more tightly than the shuffle's own compression does.
+
+    Of equal pieces of a batch only those of the smallest document travel. The others are whole in a smaller document
+    and so lose all their bytes; they go to a lot (a negative shard) without the bytes.
+    """
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pack = zstandard.ZstdCompressor(level=3).compress
-        for batch in batches:
-            lists = batch.column("shared")
-            for ids, texts, part in _batches(batch):
+        for number, batch in enumerate(batches):
+            lists, ids = batch.column("shared"), batch.column("doc_id").to_numpy()
+            salt = -1 - _salt(ids, number)
+            for rows, texts, begins in _batches(batch):
                 owner, anchor, first, runs = stretches(texts)
-                full = (anchor >> np.uint64(24 - bits)).astype(np.int64)
-                here = lists.slice(part.start, part.stop - part.start)
+                full = _key(anchor, bits)
+                here = lists.take(pa.array(rows))
                 sizes = np.array(pa.compute.list_value_length(here).to_numpy(zero_copy_only=False), np.int64)
-                known = _pairs(np.repeat(np.arange(len(ids)), sizes), here.flatten().to_numpy(zero_copy_only=False))
+                known = _pairs(np.repeat(np.arange(len(rows)), sizes), here.flatten().to_numpy(zero_copy_only=False))
                 chosen = np.flatnonzero(np.isin(_pairs(owner, full), known))
                 if not len(chosen):
                     continue
-                chosen = chosen[np.argsort(full[chosen] >> 40, kind="stable")]
-                shard, docs = full[chosen] >> 40, np.array(ids, np.int64)[owner[chosen]]
-                begin, size = first[chosen], runs[chosen] + SPAN - 1
-                joined = np.frombuffer(b"".join(texts), np.uint8)
-                offsets = np.cumsum([0, *map(len, texts)])[owner[chosen]] + begin
-                cuts = np.flatnonzero(np.diff(shard)) + 1
-                rows = []
-                for a, b in zip(np.r_[0, cuts], np.r_[cuts, len(shard)]):
+                chosen = chosen[np.argsort(_shard(full[chosen], bits), kind="stable")]
+                docs, size = ids[rows[owner[chosen]]], runs[chosen] + SPAN - 1
+                begin = begins[owner[chosen]] + first[chosen]
+                offsets = np.cumsum([0, *map(len, texts)])[owner[chosen]] + first[chosen]
+                blob = b"".join(texts)
+                kind, least = _kinds(blob, offsets, size, docs)
+                settled = docs > least[kind]
+                out = []
+                if settled.any():
+                    out.append((salt, pack(docs[settled].tobytes()), pack(begin[settled].astype(np.int32).tobytes()), pack(size[settled].astype(np.uint8).tobytes()), b""))
+                docs, begin, size, offsets, shard = docs[~settled], begin[~settled], size[~settled], offsets[~settled], _shard(full[chosen[~settled]], bits)
+                joined = np.frombuffer(blob, np.uint8)
+                for a, b in _cut(shard):
                     data = joined[_ranges(offsets[a:b], size[a:b])].tobytes()
                     parts = docs[a:b].tobytes(), begin[a:b].astype(np.int32).tobytes(), size[a:b].astype(np.uint8).tobytes(), data
-                    rows.append((int(shard[a]), *map(pack, parts)))
-                yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int32(), pa.binary(), pa.binary(), pa.binary(), pa.binary()))], names=["shard", "docs", "begin", "size", "data"])
+                    out.append((int(shard[a]), *map(pack, parts)))
+                yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], t) for i, t in enumerate((pa.int32(), pa.binary(), pa.binary(), pa.binary(), pa.binary()))], names=["shard", "docs", "begin", "size", "data"])
 
     return work
 
 
+def _kinds(blob: bytes, starts: np.ndarray, size: np.ndarray, docs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Number of each piece among the different ones, and the smallest document of each of these."""
+    seen: dict[bytes, int] = {}
+    kind = np.array([seen.setdefault(blob[a:b], len(seen)) for a, b in zip(starts.tolist(), (starts + size).tolist())], np.int64)
+    least = np.full(len(seen), np.iinfo(np.int64).max)
+    np.minimum.at(least, kind, docs)
+    return kind, least
+
+
 def _pairs(owner: np.ndarray, key: np.ndarray) -> np.ndarray:
     """One number for a place in the batch and a key. Two pairs may get the same number; a stretch is then sent for
     nothing."""
@@ -201,22 +270,20 @@ def repeats(docs: np.ndarray, begin: np.ndarray, size: np.ndarray, data: np.ndar
     Equal pieces enter the suffix array once, with their smallest document; that document loses the windows that a
     smaller one has in another piece, all others lose the whole piece.
     """
-    blob, ends = data.tobytes(), np.cumsum(size).tolist()
-    known: dict[bytes, int] = {}
-    kind = np.array([known.setdefault(blob[a:b], len(known)) for a, b in zip([0, *ends], ends)], np.int64)
-    first_doc = np.full(len(known), np.iinfo(np.int64).max)
-    np.minimum.at(first_doc, kind, docs)
-    distinct = np.frombuffer(b"".join(known), np.uint8)
-    length = np.array([len(p) for p in known], np.int64)
+    starts = np.cumsum(size) - size
+    kind, first_doc = _kinds(data.tobytes(), starts, size, docs)
+    firsts = np.unique(kind, return_index=True)[1]
+    length = size[firsts]
+    distinct = data[_ranges(starts[firsts], length)]
     flagged, inside, owner = _earlier_windows(first_doc, length, distinct)
 
     starts = np.flatnonzero(flagged & ~(np.r_[False, flagged[:-1]] & (inside > 0)))
     stops = np.flatnonzero(flagged & ~(np.r_[flagged[1:], False] & (np.r_[inside[1:], 0] > 0)))
-    runs = np.bincount(owner[starts], minlength=len(known))
-    firsts = np.cumsum(runs) - runs
+    runs = np.bincount(owner[starts], minlength=len(firsts))
+    ahead = np.cumsum(runs) - runs
     later = docs > first_doc[kind]
     own = np.flatnonzero(~later & (runs[kind] > 0))
-    at = _ranges(firsts[kind[own]], runs[kind[own]])
+    at = _ranges(ahead[kind[own]], runs[kind[own]])
     of = np.repeat(own, runs[kind[own]])
     return (
         np.r_[docs[later], docs[of]],
@@ -245,14 +312,18 @@ def _earlier_windows(docs: np.ndarray, size: np.ndarray, data: np.ndarray) -> tu
 def _shard_repeats(frame: pd.DataFrame) -> pd.DataFrame:
     unpack = zstandard.ZstdDecompressor().decompress
     read = lambda name, kind: np.concatenate([np.frombuffer(unpack(x), kind) for x in frame[name]])
-    doc, start, end = repeats(read("docs", np.int64), read("begin", np.int32).astype(np.int64), read("size", np.uint8).astype(np.int64), read("data", np.uint8))
+    doc, start, size = read("docs", np.int64), read("begin", np.int32).astype(np.int64), read("size", np.uint8).astype(np.int64)
+    if frame["shard"].iloc[0] < 0:  # a lot of pieces that go as a whole
+        end = start + size
+    else:
+        doc, start, end = repeats(doc, start, size, read("data", np.uint8))
     return pd.DataFrame({"doc_id": doc, "start": start.astype(np.int32), "end": end.astype(np.int32)})
 
 
 def removed_spans(texts: DataFrame, bits: int) -> DataFrame:
     """doc_id, spans: the byte ranges to remove from each document that has any, possibly overlapping."""
     packed = texts.mapInArrow(_anchors(bits), "shard int, keys binary, docs binary, kind string")
-    shared = packed.groupBy("shard").applyInPandas(_shared, "doc_id long, key long").groupBy("doc_id").agg(F.collect_list("key").alias("shared"))
+    shared = packed.groupBy("shard").applyInPandas(_shared(bits), "doc_id long, key long").groupBy("doc_id").agg(F.collect_list("key").alias("shared"))
     pieces = texts.join(shared.hint("merge"), "doc_id").mapInArrow(_pieces(bits), "shard int, docs binary, begin binary, size binary, data binary")
     found = pieces.groupBy("shard").applyInPandas(_shard_repeats, "doc_id long, start int, end int")
     return found.groupBy("doc_id").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
@@ -288,12 +359,40 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256: one row per row of `docs`.
 
     Null texts count as empty; texts under SPAN bytes lose nothing. A row without an id is in no order with others
-    and loses nothing. Rows of one id are one document: neither makes the other go. Other columns are not looked at.
+    and loses nothing. Rows of one id are one document: neither makes the other go. Ids are whole numbers, as their
+    order and not their text decides; other types are refused. Other columns are not looked at.
     """
-    bits = min(20, max(4, int(np.ceil(np.log2(max(1, docs.count() / SHARD_DOCS))))))
+    kind = docs.schema["doc_id"].dataType
+    if not isinstance(kind, (ByteType, ShortType, IntegerType, LongType)):
+        raise TypeError(f"doc_id must be a whole number, not {kind.simpleString()}")
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    # shards hold about SHARD_DOCS documents' shared stretches at every size of the corpus
+    bits = min(31, max(4, int(np.ceil(np.log2(max(1, docs.count() / SHARD_DOCS))))))
     # the texts by id are one exchange, which both joins read
     texts = docs.select("doc_id", "text").where("doc_id IS NOT NULL")
     spans = removed_spans(texts, bits)
     rows = texts.join(spans.hint("merge"), "doc_id", "left")
     nameless = docs.where("doc_id IS NULL").select("doc_id", "text", F.lit(None).cast("array<struct<start:int,end:int>>").alias("spans"))
     return rows.select("doc_id", "text", "spans").unionByName(nameless).mapInArrow(_digests, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+
+
+ORACLE = r"""
+WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+p AS (SELECT doc_id, o, substr(h, 2 * o + 1, 698) AS h
+      FROM (SELECT doc_id, h, unnest(range(0, greatest(CAST(length(h) // 2 AS BIGINT) - 49, 0), 300)) AS o FROM d)),
+w AS (SELECT doc_id, o + j AS i, substr(h, 2 * j + 1, 100) AS k
+      FROM (SELECT doc_id, o, h, unnest(range(0, CAST(length(h) // 2 AS BIGINT) - 49)) AS j FROM p)),
+f AS (SELECT k, min(doc_id) AS least FROM w GROUP BY k HAVING min(doc_id) < max(doc_id)),
+g AS (SELECT doc_id, i FROM w JOIN f USING (k) WHERE doc_id > least),
+b AS (SELECT doc_id, i, CAST(i > lag(i) OVER (PARTITION BY doc_id ORDER BY i) + 50 AS BIGINT) AS opens FROM g),
+r AS (SELECT doc_id, i, sum(coalesce(opens, 0)) OVER (PARTITION BY doc_id ORDER BY i) AS run FROM b),
+runs AS (SELECT doc_id, min(i) AS a, max(i) + 50 AS z FROM r GROUP BY doc_id, run),
+ends AS (SELECT doc_id, a, z, lag(z, 1, 0) OVER (PARTITION BY doc_id ORDER BY a) AS before FROM runs),
+gone AS (SELECT doc_id, count(*) AS n_spans, sum(z - a) AS n_removed, max(z) AS last,
+                string_agg(substr(h, 2 * before + 1, 2 * (a - before)), '' ORDER BY a) AS head
+         FROM ends JOIN d USING (doc_id) GROUP BY doc_id)
+SELECT doc_id, CAST(length(h) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(n_removed, 0) AS BIGINT) AS n_removed,
+       CAST(coalesce(n_spans, 0) AS BIGINT) AS n_spans,
+       sha256(unhex(coalesce(head, '') || substr(h, 2 * coalesce(last, 0) + 1))) AS kept_sha256
+FROM d LEFT JOIN gone USING (doc_id)
+"""

@@ -1,15 +1,17 @@
 """Suffix arrays by induced sorting and permuted common prefixes, in numpy.
 
-Induction runs character by character: all suffixes of one bucket are handled at once, those that they induce into the
-same bucket form the next wave. So the number of numpy calls depends on the alphabet, not on the text.
+Over bytes induction runs character by character: all suffixes of one bucket are handled at once, those that they
+induce into the same bucket form the next wave. So the number of numpy calls depends on the alphabet, not on the text.
+The leftmost-smaller substrings are named and the string of their names is sorted in the same way, level after level,
+until all names differ.
 """
 
 from __future__ import annotations
 
 import numpy as np
 
-#: Reduced strings over a larger alphabet than this are sorted by doubling ranks.
-ALPHABET = 2048
+#: Symbols up to which induction takes whole buckets at once. Reduced strings have more.
+WIDE = 300
 
 
 def _types(s: np.ndarray) -> np.ndarray:
@@ -74,40 +76,47 @@ def _induce(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndar
     return sa
 
 
-def _by_doubling(names: np.ndarray) -> np.ndarray:
-    """Order of the suffixes of a string of names. A rank is the place where a group of equals begins; only members of
-    groups of two or more are sorted again, by the rank of what follows at twice the distance."""
-    n = len(names)
-    order = np.argsort(names, kind="stable")
-    ordered = names[order]
-    first = np.flatnonzero(np.r_[True, ordered[1:] != ordered[:-1]])
-    sizes = np.diff(np.r_[first, n])
-    rank = np.empty(n, np.int64)
-    rank[order] = np.repeat(first, sizes)
-    active, step = order[np.repeat(sizes > 1, sizes)], 1
-    while len(active):
-        following = np.where(active + step < n, rank[np.minimum(active + step, n - 1)] + 1, 0)
-        key = rank[active] * (n + 2) + following
-        again = np.argsort(key, kind="stable")
-        active, key = active[again], key[again]
-        old = rank[active]
-        group = np.flatnonzero(np.r_[True, old[1:] != old[:-1]])
-        part = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
-        within = part - group[np.searchsorted(group, part, side="right") - 1]
-        sizes = np.diff(np.r_[part, len(key)])
-        rank[active] = np.repeat(old[part] + within, sizes)
-        active = active[np.repeat(sizes > 1, sizes)]
-        step *= 2
-    order = np.empty(n, np.int64)
-    order[rank] = np.arange(n)
-    return order
+def _induce_singly(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """The same suffix by suffix. A bucket of a large alphabet holds few suffixes, too few for array calls.
+
+    For every suffix the bucket of the one before it is looked up; -1 where that one is of the other type. An empty
+    slot is -1 too and finds the last entry, which is -1.
+    """
+    n, ends = len(s), np.cumsum(counts)
+    before = np.r_[np.int64(-1), s[:-1].astype(np.int64)]
+    falls = np.r_[True, smaller[:-1]]
+    to_heads = [*np.where(falls, -1, before).tolist(), -1]
+    to_tails = [*np.where(falls, before, -1).tolist(), -1]
+    sa = np.full(n, -1, np.int64)
+    of_lms = s[lms]  # in order, so those of a bucket stand side by side; they fill its end
+    last = np.searchsorted(of_lms, of_lms, "right")
+    sa[ends[of_lms] - (last - np.arange(len(lms)))] = lms
+    slots, heads, tails = sa.tolist(), (ends - counts).tolist(), (ends - 1).tolist()
+    for k in slots:  # the list grows ahead of the loop
+        c = to_heads[k]
+        if c >= 0:
+            at = heads[c]
+            slots[at] = k - 1
+            heads[c] = at + 1
+    for k in reversed(slots):
+        c = to_tails[k]
+        if c >= 0:
+            at = tails[c]
+            slots[at] = k - 1
+            tails[c] = at - 1
+    return np.array(slots, np.int64)
+
+
+def _induced(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """By whole buckets where the alphabet is small, suffix by suffix where it is large: the order is the same."""
+    return (_induce if len(counts) <= WIDE else _induce_singly)(s, smaller, lms, counts)
 
 
 def _sorted_lms(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndarray) -> np.ndarray:
     """The leftmost-smaller suffixes in order: their substrings are induced, named, and the names sorted in turn."""
     is_lms = np.zeros(len(s), bool)
     is_lms[lms] = True
-    rough = _induce(s, smaller, lms[np.argsort(s[lms], kind="stable")], counts)
+    rough = _induced(s, smaller, lms[np.argsort(s[lms], kind="stable")], counts)
     rough = rough[is_lms[rough]]
     following = np.full(len(s), len(s) - 1)
     following[lms[:-1]] = lms[1:]
@@ -126,9 +135,7 @@ def _sorted_lms(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.
     reduced = names[lms]
     if int(reduced.max()) == len(lms) - 1:
         return rough
-    if int(reduced.max()) < ALPHABET and len(lms) > 64:
-        return lms[_sort(reduced)]
-    return lms[_by_doubling(reduced)]
+    return lms[_sort(reduced)]
 
 
 def _sort(s: np.ndarray) -> np.ndarray:
@@ -138,7 +145,7 @@ def _sort(s: np.ndarray) -> np.ndarray:
     smaller = _types(s)
     lms = np.flatnonzero(smaller[1:] & ~smaller[:-1]) + 1
     counts = np.bincount(s)
-    return _induce(s, smaller, _sorted_lms(s, smaller, lms, counts), counts)
+    return _induced(s, smaller, _sorted_lms(s, smaller, lms, counts), counts)
 
 
 def suffix_array(text: np.ndarray) -> np.ndarray:

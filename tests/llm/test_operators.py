@@ -223,6 +223,9 @@ def test_suffix_array():
         want = sorted(range(len(text)), key=lambda i: text[i:])
         assert order.tolist() == want
         shared = suffix_array.permuted_prefixes(data, order)
+        widths, suffix_array.WIDE = suffix_array.WIDE, 1
+        assert suffix_array.suffix_array(data).tolist() == want  # every level suffix by suffix
+        suffix_array.WIDE = widths
         for a, b in zip(want, want[1:]):
             k = 0
             while max(a, b) + k < len(text) and text[a + k] == text[b + k]:
@@ -250,6 +253,42 @@ def test_substring_dedup(spark, corpus):
     assert got[None]["n_removed"] == 0
 
 
+def test_substring_dedup_in_parts(monkeypatch, corpus):
+    """Long texts cut into parts, and equal pieces settled before they travel, lose what brute force says."""
+    import pandas as pd
+    import pyarrow as pa
+
+    rows = sorted({i: (t or "").encode() for i, t in corpus if i != 83}.items()) + [(200 + i, ("n%d " % i + corpus[3][1] * 4).encode()) for i in range(5)]
+    for bits, room in ((4, 400), (4, 100_000), (24, 100_000), (31, 400)):
+        monkeypatch.setattr(substring_dedup, "BATCH_BYTES", room)
+        ids, texts = [i for i, _ in rows], [t for _, t in rows]
+        batch = pa.RecordBatch.from_arrays([pa.array(ids), pa.array(texts, pa.binary())], names=["doc_id", "text"])
+        sent = pd.DataFrame([x for b in substring_dedup._anchors(bits)([batch]) for x in b.to_pylist()])
+        known = pd.concat([substring_dedup._shared(bits)(f) for _, f in sent.groupby("shard")]).groupby("doc_id")["key"].agg(list)
+        here = [k for k, i in enumerate(ids) if i in known.index]
+        batch = pa.RecordBatch.from_arrays([pa.array([ids[k] for k in here]), pa.array([texts[k] for k in here], pa.binary()), pa.array([known[ids[k]] for k in here], pa.list_(pa.int64()))], names=["doc_id", "text", "shared"])
+        pieces = pd.DataFrame([x for b in substring_dedup._pieces(bits)([batch]) for x in b.to_pylist()])
+        assert (sent["shard"] < 0).any() and (room == 400 or (pieces["shard"] < 0).any())
+        gone = {i: bytearray(len(t)) for i, t in rows}
+        for _, f in pieces.groupby("shard"):
+            for r in substring_dedup._shard_repeats(f).itertuples():
+                gone[r.doc_id][r.start : r.end] = b"\1" * (r.end - r.start)
+        seen: set[bytes] = set()
+        for i, data in rows:
+            want, own = bytearray(len(data)), set()
+            for j in range(len(data) - 49):
+                own.add(w := data[j : j + 50])
+                if w in seen:
+                    want[j : j + 50] = b"\1" * 50
+            seen |= own
+            assert gone[i] == want, (bits, i)
+
+
+def test_substring_dedup_refuses_other_ids(spark):
+    with pytest.raises(TypeError):
+        substring_dedup.remove_repeats(spark.createDataFrame([("a", "b")], "doc_id string, text string"))
+
+
 def test_pii(spark):
     draw = random.Random(7)
     pieces = ["a.b@c.de", "x@y", "@", "1.2.3.4", "256.1.1.1", "1.2.3.4.5.6.7.8", "4111 1111 1111 1111", "4111-1111-1111-1112", "+1 (555) 555-0101", "+49 30 1234567", "+1", "12", "9" * 30, "word", "b@c.d@e.f", "\n", "00.0001.2.3", "é"]

@@ -365,7 +365,8 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     kind = docs.schema["doc_id"].dataType
     if not isinstance(kind, (ByteType, ShortType, IntegerType, LongType)):
         raise TypeError(f"doc_id must be a whole number, not {kind.simpleString()}")
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    if not isinstance(kind, LongType):  # a cast of a long would stand in the way of reading one exchange twice
+        docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     # shards hold about SHARD_DOCS documents' shared stretches at every size of the corpus
     bits = min(31, max(4, int(np.ceil(np.log2(max(1, docs.count() / SHARD_DOCS))))))
     # the texts by id are one exchange, which both joins read

@@ -313,8 +313,43 @@ def test_pii(spark):
     found = np.concatenate(pii.trained().decode(list(words)))
     gold = np.concatenate([np.array(x) for x in labels])
     assert (found == gold).mean() > 0.98
-    text = "write to anna.berg [at] mail [dot] com please"
-    assert pii.added_spans([text], [[]], pii.trained()) == [[(9, 0, 38)]]
+    decoder = pii.Decoder(pii.trained())
+    texts = ["write to anna.berg [at] mail [dot] com please", "mail anna at mail dot com", "we met at noon and the dot was red", ""]
+    assert pii.added_spans(texts, [[]] * 4, decoder) == [[(9, 0, 38)], [(5, 0, 25)], [], []]
+    assert pii._apart([(0, 0, 5), (7, 1, 9), (9, 2, 12)], [(2, 3), (4, 8)]) == [(9, 2, 12)]
+
+
+def test_pii_reads_every_word(monkeypatch):
+    """Scores of the decoder are those of the field; the best labels are those of all paths tried; parts change nothing."""
+    from itertools import product
+
+    field, draw = pii.trained(), random.Random(2)
+    decoder = pii.Decoder(field)
+    texts = [words for words, _ in pii.labelled_table(120, 5)] + [["Ünïcode", "ж" * 50, "a" * 3000, "12"], ["4" * 3000]]
+    lengths = np.array([len(t) for t in texts])
+    own = decoder.scores([w for t in texts for w in t], np.cumsum(lengths) - lengths, lengths)
+    assert np.allclose(own, field._scores(*field._cells(texts), sum(lengths)), atol=1e-4)
+    for words in (["anna", "at", "mail"], ["(212)", "555-0101"], ["[", "at", "]"]):
+        scores = field._scores(*field._cells([words]), len(words))
+        value = lambda path: decoder.start[path[0]] + sum(scores[i, y] for i, y in enumerate(path)) + sum(decoder.move[a, b] for a, b in zip(path, path[1:]))  # noqa: B023, E731
+        best = max(product(range(len(pii.LABELS)), repeat=len(words)), key=value)
+        assert decoder.decode([words])[0].tolist() == list(best)
+    draws = np.random.default_rng(0)
+    scores, move = draws.normal(size=(2, 3, 4)), draws.normal(size=(4, 4))
+    node, edge = pii._marginals(scores, move)
+    paths = np.array(list(product(range(4), repeat=3)))
+    for text in range(2):
+        weigh = np.exp(scores[text][np.arange(3), paths].sum(axis=1) + move[paths[:, :-1], paths[:, 1:]].sum(axis=1))
+        weigh /= weigh.sum()
+        assert np.allclose(node[text], [[weigh[paths[:, t] == y].sum() for y in range(4)] for t in range(3)])
+        edge -= [[sum(weigh[(paths[:, t] == a) & (paths[:, t + 1] == b)].sum() for t in range(2)) for b in range(4)] for a in range(4)]
+    assert np.allclose(edge, 0)
+    long = [w for _ in range(30) for w in draw.choice(texts)]
+    whole = decoder.decode([long, texts[0]])
+    monkeypatch.setattr(pii, "LONG", 8)
+    assert all((a == b).all() for a, b in zip(whole, decoder.decode([long, texts[0]])))
+    monkeypatch.setattr(pii, "BATCH_WORDS", 10)
+    assert [x.tolist() for x in pii.Decoder(field).decode([*texts, []])] == [x.tolist() for x in [*decoder.decode(texts), np.empty(0)]]
 
 
 def test_language(spark):

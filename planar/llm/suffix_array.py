@@ -76,50 +76,88 @@ def _induce(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndar
     return sa
 
 
-def _induce_singly(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    """The same suffix by suffix. A bucket of a large alphabet holds few suffixes, too few for array calls.
+def _follow(code: np.ndarray, at: np.ndarray, stop: np.ndarray, last: np.ndarray | None) -> np.ndarray:
+    """Order of the strings code[at:stop + 1], which are free of prefixes of one another, equal ones by `last`.
 
-    For every suffix the bucket of the one before it is looked up; -1 where that one is of the other type. An empty
-    slot is -1 too and finds the last entry, which is -1.
+    Three codes (two of very large alphabets) make one key. Only strings that are still equal and go on are sorted
+    again, by the next three, so the work is that of the first sort and a little more.
     """
-    n, ends = len(s), np.cumsum(counts)
-    before = np.r_[np.int64(-1), s[:-1].astype(np.int64)]
-    falls = np.r_[True, smaller[:-1]]
-    to_heads = [*np.where(falls, -1, before).tolist(), -1]
-    to_tails = [*np.where(falls, before, -1).tolist(), -1]
-    sa = np.full(n, -1, np.int64)
-    of_lms = s[lms]  # in order, so those of a bucket stand side by side; they fill its end
-    last = np.searchsorted(of_lms, of_lms, "right")
-    sa[ends[of_lms] - (last - np.arange(len(lms)))] = lms
-    slots, heads, tails = sa.tolist(), (ends - counts).tolist(), (ends - 1).tolist()
-    for k in slots:  # the list grows ahead of the loop
-        c = to_heads[k]
-        if c >= 0:
-            at = heads[c]
-            slots[at] = k - 1
-            heads[c] = at + 1
-    for k in reversed(slots):
-        c = to_tails[k]
-        if c >= 0:
-            at = tails[c]
-            slots[at] = k - 1
-            tails[c] = at - 1
-    return np.array(slots, np.int64)
+    base = int(code.max()) + 2
+    width = 3 if base < 1 << 21 else 2
+
+    def key(start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(start), np.int64)
+        for j in range(width):
+            out = out * base + np.where(start + j <= end, code[np.minimum(start + j, end)] + 1, 0)
+        return out
+
+    first = key(at, stop)
+    order = np.argsort(first, kind="stable")
+    new = np.r_[True, first[order][1:] != first[order][:-1]]
+    rank = np.empty(len(at), np.int64)
+    rank[order] = np.flatnonzero(new)[np.cumsum(new) - 1]
+    sizes = np.bincount(rank, minlength=len(at))
+    active, step = np.flatnonzero(sizes[rank] > 1), width
+    while len(active):
+        going = at[active] + step <= stop[active]
+        done = active[~going]
+        if last is not None and len(done):  # equal to the end: what follows the string decides
+            placed = done[np.lexsort((last[done], rank[done]))]
+            head = np.r_[True, rank[placed][1:] != rank[placed][:-1]]
+            rank[placed] += np.arange(len(placed)) - np.flatnonzero(head)[np.cumsum(head) - 1]
+        active = active[going]
+        if not len(active):
+            break
+        following = key(at[active] + step, stop[active])
+        active = active[np.lexsort((following, rank[active]))]
+        following = key(at[active] + step, stop[active])
+        head = np.r_[True, rank[active][1:] != rank[active][:-1]]
+        new = head | np.r_[True, following[1:] != following[:-1]]
+        group, own = np.flatnonzero(head)[np.cumsum(head) - 1], np.flatnonzero(new)[np.cumsum(new) - 1]
+        rank[active] += own - group
+        counts = np.bincount(np.cumsum(new) - 1)
+        active, step = active[(counts > 1)[np.cumsum(new) - 1]], step + width
+    return rank
+
+
+def _induce_sorted(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """The same for a large alphabet, whose buckets are too small for array calls: the order that the two scans give.
+
+    A larger suffix is the falling run to the next leftmost-smaller one, and that one's place; a smaller suffix is the
+    rising run to the next larger one, and that one's place. Of one symbol, larger suffixes come first.
+    """
+    n = len(s)
+    code = 2 * s.astype(np.int64) + smaller
+    place = np.zeros(n, np.int64)
+    place[lms] = np.arange(len(lms))
+    sa, ends = np.empty(n, np.int64), np.cumsum(counts)
+    for rising in (False, True):
+        own = np.flatnonzero(smaller[:-1] == rising)
+        stop = np.minimum.accumulate(np.where(smaller == rising, n, np.arange(n))[::-1])[::-1][own]
+        rank = _follow(code, own, stop, place[stop])
+        place[own] = rank
+        order = np.empty(len(own), np.int64)
+        order[rank] = own
+        symbols = s[order]
+        sizes = np.bincount(symbols, minlength=len(counts))
+        inside = np.arange(len(order)) - (np.cumsum(sizes) - sizes)[symbols]
+        sa[(ends[symbols] - sizes[symbols] if rising else (ends - counts)[symbols]) + inside] = order
+    sa[0] = n - 1
+    return sa
 
 
 def _induced(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    """By whole buckets where the alphabet is small, suffix by suffix where it is large: the order is the same."""
-    return (_induce if len(counts) <= WIDE else _induce_singly)(s, smaller, lms, counts)
+    """By whole buckets where the alphabet is small, by runs where it is large: the order is the same."""
+    return (_induce if len(counts) <= WIDE else _induce_sorted)(s, smaller, lms, counts)
 
 
-def _sorted_lms(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    """The leftmost-smaller suffixes in order: their substrings are induced, named, and the names sorted in turn."""
+def _names(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndarray, following: np.ndarray) -> np.ndarray:
+    """Names of the leftmost-smaller substrings in their order: they are sorted by induction from their first symbols,
+    and neighbours compared."""
     is_lms = np.zeros(len(s), bool)
     is_lms[lms] = True
-    rough = _induced(s, smaller, lms[np.argsort(s[lms], kind="stable")], counts)
+    rough = _induce(s, smaller, lms[np.argsort(s[lms], kind="stable")], counts)
     rough = rough[is_lms[rough]]
-    following = np.full(len(s), len(s) - 1)
-    following[lms[:-1]] = lms[1:]
     length = following[rough] - rough
     same = np.r_[False, length[1:] == length[:-1]]
     same[:2] = False if len(same) > 1 else same[:2]
@@ -132,9 +170,22 @@ def _sorted_lms(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.
         active = active[length[active] >= at]
     names = np.empty(len(s), np.int64)
     names[rough] = np.cumsum(~same) - 1
+    return names[lms]
+
+
+def _sorted_lms(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """The leftmost-smaller suffixes in order: their substrings are induced, named, and the names sorted in turn."""
+    following = np.full(len(s), len(s) - 1)
+    following[lms[:-1]] = lms[1:]
+    names = np.empty(len(s), np.int64)
+    if len(counts) <= WIDE:
+        names[lms] = _names(s, smaller, lms, counts, following)
+    else:
+        rank = _follow(2 * s.astype(np.int64) + smaller, lms, following[lms], None)
+        names[lms] = np.unique(rank, return_inverse=True)[1]
     reduced = names[lms]
     if int(reduced.max()) == len(lms) - 1:
-        return rough
+        return lms[np.argsort(reduced)]
     return lms[_sort(reduced)]
 
 

@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-import tempfile
-
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from planar.storage import shared_folder
+
 #: ASCII white space of the contracts: space and 0x09 to 0x0D.
 SPACES = r"[\x20\x09-\x0D]+"
 
@@ -16,11 +16,10 @@ def load(spark, sf_dir: str, name: str) -> DataFrame:
 
 
 def durable(df: DataFrame) -> DataFrame:
-    """Cut the lineage in the folder that the session names in spark.checkpoint.dir; a fresh one only where it names none."""
-    spark = df.sparkSession
-    context = spark.sparkContext
+    """Cut the lineage in the folder that the session names in spark.checkpoint.dir (see planar.storage)."""
+    context = df.sparkSession.sparkContext
     if context.getCheckpointDir() is None:
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="planar-"))
+        context.setCheckpointDir(shared_folder(df.sparkSession))
     return df.checkpoint()
 
 
@@ -34,6 +33,25 @@ def never_null(column) -> F.Column:
     return F.when(column.isNull(), F.lit("-")).otherwise(F.concat(F.lit("+"), column.cast("string")))
 
 
+def running(df: DataFrame, order: list[Column], sums: dict[str, Column]) -> tuple[DataFrame, dict[str, int]]:
+    """`df` with running sums of whole numbers in a global order, the row itself included, and their totals.
+
+    Rows are dealt to tasks by ranges of the order; the driver adds up one total per task, and each task sums its own.
+    """
+    dealt = durable(df.select("*", *[c.alias(n) for n, c in sums.items()]).repartitionByRange(*order).withColumn("_part", F.spark_partition_id()))
+    parts = {r["_part"]: [int(r[n]) for n in sums] for r in dealt.groupBy("_part").agg(*[F.sum(n).alias(n) for n in sums]).collect()}
+    before, so_far = {}, [0] * len(sums)
+    for part in sorted(parts):
+        before[part] = so_far
+        so_far = [a + b for a, b in zip(so_far, parts[part])]
+    within = Window.partitionBy("_part").orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)
+    columns = []
+    for i, name in enumerate(sums):
+        offsets = F.create_map(*[x for part, values in before.items() for x in (F.lit(part), F.lit(values[i]))]) if before else None
+        columns.append((F.sum(name).over(within) + (offsets[F.col("_part")] if before else F.lit(0))).alias(name))
+    return dealt.select(*df.columns, *columns), dict(zip(sums, so_far))
+
+
 def join_groups(rows: DataFrame, groups: DataFrame, key: str, members: str, total: int, share: int = 1000) -> DataFrame:
     """Inner join of rows with the group table of their key, when one key may hold a third of all rows.
 

@@ -8,15 +8,17 @@ from pyspark.sql import functions as F
 from planar.llm.common import durable
 
 
-def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame) -> DataFrame:
     """node, component (smallest node reachable) for every node with an edge. edges: a, b of one orderable type.
 
     Each round hangs the larger neighbours of every node, then the smaller ones, on its smallest neighbour; stars
-    are reached after about log(nodes) rounds. The edge table is cut off from its past each round.
+    are reached after about log(nodes) rounds, and the loop ends when a round changes nothing. The edge table is cut
+    off from its past each round.
     """
     now = durable(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
     state = _state(now)
-    for _ in range(most_rounds):
+    last = None
+    while state != last:
         both = now.unionByName(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
         large = both.join(least, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
@@ -24,10 +26,6 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         small = large.join(smallest, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
         now = durable(small.unionByName(smallest.select("a", F.col("m").alias("b"))).distinct())
         last, state = state, _state(now)
-        if state == last:
-            break
-    else:
-        raise RuntimeError("components did not settle")
     found = now.groupBy("a").agg(F.min("b").alias("component"))
     return found.select(F.col("a").alias("node"), "component").unionByName(found.select(F.col("component").alias("node"), "component").distinct())
 

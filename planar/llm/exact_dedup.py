@@ -36,7 +36,9 @@ def exact_groups(docs: DataFrame, hash_of: Callable[[Column], Column] = content_
     placed = durable(join_groups(hashed, groups, "h", "group_size", total))
 
     members = placed.where("group_size > 1").select("doc_id", "h")
-    texts = docs.select("doc_id", "text").join(members.select("doc_id").where("doc_id is not null").distinct(), "doc_id", "left_semi").select("doc_id", text.alias("t")).select("doc_id", hash_of(F.col("t")).alias("h"), "t")
+    named = docs.select("doc_id", "text").join(members.select("doc_id").where("doc_id is not null").distinct(), "doc_id", "left_semi")
+    nameless = docs.where("doc_id is null").select("doc_id", "text")
+    texts = named.unionByName(nameless).select("doc_id", text.alias("t")).select("doc_id", hash_of(F.col("t")).alias("h"), "t")
     exact = texts.groupBy("h", "t").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("group_size"))
     clashing = durable(exact.groupBy("h").agg(F.count("*").alias("n_texts")).where("n_texts > 1").select("h"))
     if not clashing.isEmpty():
@@ -54,7 +56,8 @@ def _resolved(docs, placed, clashing, text, hash_of) -> DataFrame:
 
 
 def drop_copies(docs: DataFrame) -> DataFrame:
-    """`docs` with one row of each group of equal texts; rows that share an id, or have none, are told apart by their text."""
+    """`docs` with one row of each group of equal texts; rows that share an id, or have none, are told apart by their text.
+    So two different texts under one id are two documents, and each is judged by its own group."""
     groups = durable(exact_groups(docs))
     repeated = groups.groupBy("doc_id").count().where("count > 1 OR doc_id IS NULL")
     kept = groups.where("kept").select("doc_id", F.col("text_sha256").alias("mark"))

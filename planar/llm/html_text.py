@@ -19,7 +19,12 @@ from pyspark.sql import DataFrame
 
 from planar.llm.gbdt import BoostedTrees
 
-_MARKUP = re.compile(r"<!--.*?(?:--!?>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.DOTALL)
+# Comments, declarations and bogus comments, tags. A tag whose quotes never close ends at its first bracket, and one that
+# the page's end cuts ends there: no part of a tag is ever text.
+_MARKUP = re.compile(
+    r"<!--.*?(?:--!?>|\Z)|<(?:[!?]|/(?![a-zA-Z]))[^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*+(?=>|\Z)|[^>]*)(?:>|\Z)",
+    re.DOTALL,
+)
 _ATTRIBUTE = re.compile(r"(?:^|\s)(class|id|role|itemprop|aria-label)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.IGNORECASE)
 _TOKEN = re.compile(r"[A-Z]?[a-z]+|[A-Z]+(?![a-z])")
 # Elements by how they are read.
@@ -335,8 +340,10 @@ def trained(pages: int = 800, seed: int = 5) -> BoostedTrees:
 def main_text(pages: DataFrame) -> DataFrame:
     """page_id, url, text, n_chars: one row per row of `pages`, from the whole html.
 
-    Null and empty html, and pages without an article, give an empty text. Cut tags and unclosed elements are read as
-    far as they go. Repeated rows get equal answers; other columns are not looked at.
+    Null and empty html, and pages without an article, give an empty text. Unclosed elements are read as far as they go;
+    cut tags and tags with an open quote leave nothing of themselves. White space is what str.split takes for it, so a
+    no-break space and the separators 0x1C to 0x1F become plain spaces too. Long pages are read whole, in batches of
+    their own. Repeated rows get equal answers; other columns are not looked at.
     """
     model = pages.sparkSession.sparkContext.broadcast(trained())
 
@@ -354,3 +361,14 @@ def main_text(pages: DataFrame) -> DataFrame:
 
     kinds = {f.name: f.dataType.simpleString() for f in pages.schema}
     return pages.select("page_id", "url", "html").mapInArrow(work, f"page_id {kinds['page_id']}, url {kinds['url']}, text string, n_chars long")
+
+
+#: What a reader of the given pages keeps: the article's blocks. It holds for pages of this build only.
+ORACLE = r"""
+WITH a AS (SELECT page_id, url, regexp_extract(coalesce(html, ''), '(?s)<article[^>]*>(.*?)(?:</article>|$)', 1) AS x FROM pages),
+b AS (SELECT page_id, url, string_split(regexp_replace(regexp_replace(regexp_replace(x, '<br *>', ' ', 'g'),
+             '</?(?:p|h[1-6]|ul|ol|li|div|blockquote|section|article)(?: [^>]*)?>', chr(1), 'g'), '<[^>]*>', '', 'g'), chr(1)) AS parts FROM a),
+t AS (SELECT page_id, url, list_filter(list_transform(parts, p -> trim(regexp_replace(
+             regexp_replace(replace(replace(replace(p, '&quot;', '"'), '&lt;', '<'), '&gt;', '>'), '&amp;?', '&', 'g'), '\s+', ' ', 'g'))), p -> p <> '') AS blocks FROM b)
+SELECT page_id, url, array_to_string(blocks, chr(10)) AS text, CAST(length(array_to_string(blocks, chr(10))) AS BIGINT) AS n_chars FROM t
+"""

@@ -7,7 +7,6 @@ escape is paid and the next shorter context is asked, down to a uniform byte. Th
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -17,11 +16,10 @@ from pyspark.sql import functions as F
 
 #: Longest context in bytes.
 ORDER = 4
-#: The sample: about so many rows of each language, none longer than this many characters.
-SAMPLE_ROWS, SAMPLE_CHARS = 400, 20_000
+#: The sample: about so many rows of each language and of all languages together, each with its whole text.
+SAMPLE_ROWS, SAMPLE_ALL = 400, 40_000
 #: Bytes of text scored at once.
 BATCH_BYTES = 4_000_000
-_LETTER = re.compile(r"[^\W\d_]")
 #: What stands before a text.
 _BEFORE = b" " * ORDER
 
@@ -31,31 +29,57 @@ def remainder(modulus: int) -> F.Column:
     return F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")) % modulus
 
 
-def _grams(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """Each byte of the texts with the ORDER bytes before it, as one number; and where each text begins."""
-    joined = np.frombuffer(b"".join([part for t in texts for part in (_BEFORE, t)]), np.uint8).astype(np.uint64)
-    lengths = np.array([len(t) for t in texts], np.int64)
+Piece = tuple[int, bytes, bytes]
+
+
+def _pieces(texts: list[bytes], room: int) -> Iterator[list[Piece]]:
+    """(text, the ORDER bytes before, bytes) in lots of about `room` bytes. A longer text comes in several pieces."""
+    lot: list[Piece] = []
+    size = 0
+    for i, text in enumerate(texts):
+        for at in range(0, max(1, len(text)), room):
+            piece = text[at : at + room] if len(text) > room else text
+            if size and size + len(piece) > room:
+                yield lot
+                lot, size = [], 0
+            lot.append((i, text[at - ORDER : at] if at else _BEFORE, piece))
+            size += len(piece)
+    if lot:
+        yield lot
+
+
+def _grams(lot: list[Piece]) -> tuple[np.ndarray, np.ndarray]:
+    """Each byte of the pieces with the ORDER bytes before it, as one number; and where each piece begins."""
+    joined = np.frombuffer(b"".join([part for _, before, piece in lot for part in (before, piece)]), np.uint8).astype(np.uint64)
+    lengths = np.array([len(piece) for _, _, piece in lot], np.int64)
     starts = np.cumsum(lengths + ORDER) - lengths - ORDER
     value = np.zeros(max(0, len(joined) - ORDER), np.uint64)
     for k in range(ORDER + 1):
         value |= joined[k : len(joined) - ORDER + k] << np.uint64(8 * (ORDER - k))
     own = np.ones(len(value), bool)
-    for k in range(ORDER):  # bytes of the filling between two texts
+    for k in range(ORDER):  # bytes that stand before the next piece
         gaps = starts[1:] - ORDER + k
         own[gaps[(gaps >= 0) & (gaps < len(own))]] = False
     return value[own], np.cumsum(lengths) - lengths
 
 
+def gram_counts(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """The different grams of some texts and how often each occurs."""
+    parts = [np.unique(_grams(lot)[0], return_counts=True) for lot in _pieces(texts, BATCH_BYTES)]
+    grams = np.concatenate([g for g, _ in parts]) if parts else np.empty(0, np.uint64)
+    keys, at = np.unique(grams, return_inverse=True)
+    return keys, np.bincount(at, np.concatenate([n for _, n in parts]) if parts else None, len(keys)).astype(np.int64)
+
+
 class Ppm:
     """Frozen context trees of the languages, as sorted arrays for each order."""
 
-    def __init__(self, samples: dict[str, list[bytes]]):
-        self.languages = sorted(samples)
-        self.trees = [self._tree(samples[name]) for name in self.languages]
+    def __init__(self, counts: dict[str, tuple[np.ndarray, np.ndarray]]):
+        self.languages = sorted(counts)
+        self.trees = [self._tree(*counts[name]) for name in self.languages]
 
     @staticmethod
-    def _tree(texts: list[bytes]) -> list[tuple[np.ndarray, ...]]:
-        grams, counts = np.unique(_grams(texts)[0], return_counts=True)
+    def _tree(grams: np.ndarray, counts: np.ndarray) -> list[tuple[np.ndarray, ...]]:
         tree = []
         for order in range(ORDER, -1, -1):
             keys, at = np.unique(grams & np.uint64((1 << 8 * (order + 1)) - 1), return_inverse=True)
@@ -82,14 +106,14 @@ class Ppm:
 
     def code_lengths(self, texts: list[bytes]) -> np.ndarray:
         """Bits of every text in every language: [text, language]."""
-        grams, starts = _grams(texts)
-        distinct, at = np.unique(grams, return_inverse=True)
-        costs = self.costs(distinct)
-        bounds = np.r_[starts, len(grams)]
-        out = np.empty((len(texts), len(self.languages)))
-        for i, row in enumerate(costs):
-            sums = np.r_[0.0, np.cumsum(row[at], dtype=np.float64)]
-            out[:, i] = sums[bounds[1:]] - sums[bounds[:-1]]
+        out = np.zeros((len(texts), len(self.languages)))
+        for lot in _pieces(texts, BATCH_BYTES):
+            grams, starts = _grams(lot)
+            distinct, at = np.unique(grams, return_inverse=True)
+            bounds, owners = np.r_[starts, len(grams)], [i for i, _, _ in lot]
+            for i, row in enumerate(self.costs(distinct)):
+                sums = np.r_[0.0, np.cumsum(row[at], dtype=np.float64)]
+                np.add.at(out[:, i], owners, sums[bounds[1:]] - sums[bounds[:-1]])
         return out
 
 
@@ -100,27 +124,37 @@ def _find(keys: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]
     return at, keys[at] == wanted
 
 
-def sample(docs: DataFrame, rows: int = SAMPLE_ROWS, chars: int = SAMPLE_CHARS) -> dict[str, list[bytes]]:
-    """The bounded labelled sample: of each language the rows whose hash is under a limit set by the language's count."""
+def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        texts: dict[str, list[bytes]] = {}
+        for lang, text in zip(batch.column("lang").to_pylist(), batch.column("text").to_pylist()):
+            texts.setdefault(lang, []).append(text.encode())
+        for lang, some in texts.items():
+            grams, n = gram_counts(some)
+            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(grams), pa.string()), pa.array(grams.view(np.int64)), pa.array(n)], names=["lang", "gram", "n"])
+
+
+def sample(docs: DataFrame, rows: int = SAMPLE_ROWS, most: int = SAMPLE_ALL) -> dict[str, tuple[np.ndarray, np.ndarray]]:
+    """Grams and their counts in the bounded labelled sample: of each language the rows whose hash is under a limit set
+    by the language's count. Whole texts are counted where they lie; only the different grams come to the driver."""
     labelled = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & (remainder(4) != 2))
     counts = {r["lang"]: r["n"] for r in labelled.groupBy("lang").agg(F.count("*").alias("n")).collect()}
     if not counts:
         return {}
+    rows = max(1, min(rows, most // len(counts)))
     limits = F.create_map(*[x for lang, n in counts.items() for x in (F.lit(lang), F.lit(min(1.0, rows / n)))])
     draw = F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) / 1e6
-    chosen = labelled.where((draw < limits[F.col("lang")]) & (F.length("text") <= chars)).select("lang", F.col("text").cast("binary").alias("text"))
-    found: dict[str, list[bytes]] = {}
-    for lang, text in sorted((r["lang"], bytes(r["text"])) for r in chosen.collect()):
-        found.setdefault(lang, []).append(text)
-    return found
+    chosen = labelled.where(draw < limits[F.col("lang")]).select("lang", "text")
+    found = chosen.mapInArrow(_counted, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n")).toPandas()
+    return {lang: (f["gram"].to_numpy(np.int64).view(np.uint64), f["n"].to_numpy(np.int64)) for lang, f in found.groupby("lang")}
 
 
 def identify(docs: DataFrame) -> DataFrame:
     """doc_id, held_out, lang_pred, score: one row per row of `docs`.
 
-    `und` with score 0 if the text is null or has no letter, or nothing could be learned. The score is the share of
-    the winner if the languages are weighed by 2 to the minus code length per root of the length. Repeated rows get
-    equal answers; other columns are not looked at.
+    `und` with score 0 if the text is null or has no letter (str.isalpha), or nothing could be learned. The score is the share of
+    the winner if the languages are weighed by 2 to the minus code length per root of the length. Long texts are read
+    whole, in pieces. Repeated rows get equal answers; other columns are not looked at.
     """
     model = docs.sparkSession.sparkContext.broadcast(Ppm(sample(docs)))
 
@@ -129,7 +163,7 @@ def identify(docs: DataFrame) -> DataFrame:
         for batch in batches:
             texts = batch.column("text").to_pylist()
             pred, score = ["und"] * len(texts), [0.0] * len(texts)
-            asked = [i for i, t in enumerate(texts) if t and ppm.languages and _LETTER.search(t)]
+            asked = [i for i, t in enumerate(texts) if t and ppm.languages and any(map(str.isalpha, t))]
             for part in _parts([len(texts[i]) for i in asked], BATCH_BYTES):
                 chosen = asked[part]
                 raw = [texts[i].encode() for i in chosen]

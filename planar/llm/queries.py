@@ -22,4 +22,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_substring_dedup": substring_dedup.ORACLE, "op6_quality_rules": quality_rules.ORACLE, "op7_exact_dedup": exact_dedup.ORACLE, "op9_mixing": mixing.ORACLE}
+    return {"op1_html_text": html_text.ORACLE, "op4_substring_dedup": substring_dedup.ORACLE, "op6_quality_rules": quality_rules.ORACLE, "op7_exact_dedup": exact_dedup.ORACLE, "op9_mixing": mixing.ORACLE}

@@ -19,15 +19,24 @@ from pyspark.sql import functions as F
 
 from planar.llm.language_id import remainder
 
-#: Bounds of the two samples: rows (about) and characters of a row.
-POSITIVES, UNLABELLED, SAMPLE_CHARS = 1500, 4500, 20_000
+#: Bounds of the two samples: rows (about), each with its whole text.
+POSITIVES, UNLABELLED = 1500, 4500
 #: A word is a feature if its rates in the two samples differ by so many standard errors.
 LEAST_Z, MOST_WORDS = 3.5, 20_000
 _WORD = re.compile(r"[^\W\d_]+")
 
 
+def _spaceless(c: str) -> bool:
+    """Letters of scripts that put no space between words: Thai to Khmer, kana, Han, and their extensions."""
+    return "\u0e00" <= c <= "\u0eff" or "\u1000" <= c <= "\u109f" or "\u1780" <= c <= "\u17ff" or "\u3040" <= c <= "\u30ff" or "\u3400" <= c <= "\u9fff" or c >= "\U00020000"
+
+
 def words(text: str) -> set[str]:
-    return set(_WORD.findall(text.lower()))
+    """Lower-cased words; of a run in a script without spaces also every two neighbours."""
+    found = set(_WORD.findall(text.lower()))
+    for run in [w for w in found if not w.isascii() and len(w) > 2 and any(map(_spaceless, w))]:
+        found.update(map("".join, zip(run, run[1:])))
+    return found
 
 
 class Rows:
@@ -51,11 +60,23 @@ def _sigmoid(x: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(x, -40, 40)))
 
 
-def fit(positive: list[str], unlabelled: list[str], prior: float, steps: int = 300, rate: float = 0.1, decay: float = 2e-5) -> tuple[dict[str, float], float]:
-    """Weights of words and the intercept. With no positives nothing is toxic."""
-    if not positive or not unlabelled:
+def risk(theta: np.ndarray, positives: Rows, others: Rows, prior: float) -> tuple[float, float, np.ndarray, np.ndarray]:
+    """The positive part of the risk, its negative part corrected by the class prior, and the gradients of both.
+
+    Losses are logistic: -log s as a positive, -log(1 - s) as a negative. The negative part is that of all unlabelled
+    texts less that of the positives among them, and so may fall below zero.
+    """
+    s, t = _sigmoid(positives.times(theta[:-1]) + theta[-1]), _sigmoid(others.times(theta[:-1]) + theta[-1])
+    slope = lambda rows, by: np.r_[rows.gather(by), by.sum()] / rows.n
+    of = lambda x: float(np.mean(-np.log(np.maximum(x, 1e-12))))
+    return prior * of(s), of(1 - t) - prior * of(1 - s), prior * slope(positives, s - 1), slope(others, t) - prior * slope(positives, s)
+
+
+def fit(p_words: list[set[str]], u_words: list[set[str]], prior: float, steps: int = 300, rate: float = 0.1, decay: float = 2e-5) -> tuple[dict[str, float], float]:
+    """Weights of words and the intercept, from the words of the positive and of the unlabelled texts. With no
+    positives nothing is toxic."""
+    if not p_words or not u_words:
         return {}, -40.0
-    p_words, u_words = [words(t) for t in positive], [words(t) for t in unlabelled]
     p, u = Counter(w for t in p_words for w in t), Counter(w for t in u_words for w in t)
     index: list[tuple[float, str]] = []
     for w in {w for w, n in p.items() if n > 2} | {w for w, n in u.items() if n > 8}:
@@ -70,40 +91,43 @@ def fit(positive: list[str], unlabelled: list[str], prior: float, steps: int = 3
     theta[-1] = np.log(prior / (1 - prior))
     first, second = np.zeros_like(theta), np.zeros_like(theta)
 
-    def gradient(rows: Rows, slopes: np.ndarray) -> np.ndarray:
-        return np.r_[rows.gather(slopes), slopes.sum()] / rows.n
-
     for step in range(1, steps + 1):
-        s, t = _sigmoid(positives.times(theta[:-1]) + theta[-1]), _sigmoid(others.times(theta[:-1]) + theta[-1])
-        # logistic losses: -log s as positive, -log(1 - s) as negative
-        negative = np.mean(-np.log1p(-np.minimum(t, 1 - 1e-12))) - prior * np.mean(-np.log1p(-np.minimum(s, 1 - 1e-12)))
-        of_negative = gradient(others, t) - prior * gradient(positives, s)
-        grad = prior * gradient(positives, s - 1) + of_negative if negative >= 0 else -of_negative
+        _, negative, of_positive, of_negative = risk(theta, positives, others, prior)
+        grad = of_positive + of_negative if negative >= 0 else -of_negative
         grad[:-1] += decay * theta[:-1]
         first, second = 0.9 * first + 0.1 * grad, 0.999 * second + 0.001 * grad * grad
         theta -= rate * (first / (1 - 0.9**step)) / (np.sqrt(second / (1 - 0.999**step)) + 1e-8)
     return {w: float(theta[i]) for w, i in chosen.items()}, float(theta[-1])
 
 
-def samples(docs: DataFrame, labels: DataFrame) -> tuple[list[str], list[str], float]:
-    """Positive texts, unlabelled texts and the class prior, of rows whose remainder by 5 is not 0."""
+def _listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        found = [sorted(words(t)) for t in batch.column("text").to_pylist()]
+        yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.string()))], names=["words"])
+
+
+def samples(docs: DataFrame, labels: DataFrame) -> tuple[list[set[str]], list[set[str]], float]:
+    """Words of positive and of unlabelled texts and the class prior, of rows whose remainder by 5 is not 0.
+
+    Whole texts are read where they lie; the different words of the sampled ones come to the driver.
+    """
     draw = F.pmod(F.xxhash64("doc_id", F.lit(5)), F.lit(1_000_000)) / 1e6
     known = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & (remainder(5) != 0))
     n, toxic = known.agg(F.count("*"), F.sum(F.expr("cast(toxic = 1 as long)"))).first()
     if not n or not toxic:
         return [], [], 0.0
     ids = [r[0] for r in known.where((F.col("toxic") == 1) & (draw < min(1.0, POSITIVES / toxic))).select("doc_id").distinct().collect()]
-    able = docs.where(F.col("text").isNotNull() & (F.length("text") <= SAMPLE_CHARS) & (remainder(5) != 0))
-    positive = [r[0] for r in able.where(F.col("doc_id").isin(ids)).select("text").collect()]
-    unlabelled = [r[0] for r in able.where(draw < min(1.0, UNLABELLED / max(1, docs.count()))).select("text").collect()]
-    return sorted(positive), sorted(unlabelled), min(0.9, max(1e-3, toxic / n))
+    able = docs.where(F.col("text").isNotNull() & (remainder(5) != 0))
+    of = lambda rows: sorted((set(r[0]) for r in rows.select("text").mapInArrow(_listed, "words array<string>").collect()), key=sorted)
+    positive = of(able.where(F.col("doc_id").isin(ids)))
+    return positive, of(able.where(draw < min(1.0, UNLABELLED / max(1, docs.count())))), min(0.9, max(1e-3, toxic / n))
 
 
 def score(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """doc_id, held_out, score, predicted: one row per row of `docs`.
 
     A null or empty text has no word and gets the score of the intercept. Null labels teach nothing; repeated labels
-    of a document count once. Other columns are not looked at.
+    of a document count once. Repeated rows get equal answers; other columns are not looked at.
     """
     weights, intercept = fit(*samples(docs, labels))
     model = docs.sparkSession.sparkContext.broadcast((weights, intercept))

@@ -116,6 +116,31 @@ def test_mixing(spark):
     assert {r["doc_id"]: r["n"] for r in frame_of(applied.groupBy("doc_id").agg(F.count("*").alias("n")))} == {i: c for i, c in copies.items() if c}
 
 
+def test_mixing_draws_by_size(spark):
+    """Inclusion is unequal: in proportion to the words, and certain where that would exceed one."""
+    rows = [(i, "w " * (5 if i % 2 else 20), "en", "a") for i in range(4000)] + [(5000 + i, "w " * 10_000, "en", "a") for i in range(2)]
+    rows += [(6000 + i, "w " * 385, "en", "b") for i in range(200)] + [(None, "w " * n, "en", "a") for n in (3, 3, 40)]
+    got = frame_of(mixing.mix(table(spark, rows)))
+    assert len(got) == len(rows)
+    sizes = {r["size"]: r for r in got if r["source_size"] == 70_046}
+    rate = sizes[5]["target"] / 70_046
+    missing = sizes[5]["target"] - int(rate) * 70_046
+    # by hand: the two giants are certain if a proportional share would give them more than one
+    weigh = {n: c for n, c in ((5, 2000), (20, 2000), (10_000, 2), (3, 2), (40, 1))}
+    factor, certain = missing / sum(n * n * c for n, c in weigh.items()), set()
+    while any(factor * n > 1 for n in weigh if n not in certain):
+        certain |= {n for n in weigh if factor * n > 1}
+        factor = (missing - sum(n * weigh[n] for n in certain)) / sum(n * n * c for n, c in weigh.items() if n not in certain)
+    copies = lambda n: [r["copies"] for r in got if r["size"] == n and r["source_size"] == 70_046]
+    assert certain == {10_000}
+    for n in (5, 20, 10_000):
+        assert np.mean(copies(n)) == pytest.approx(int(rate) + min(1.0, factor * n), abs=0.05)
+    assert np.mean(copies(20)) > np.mean(copies(5)) + 0.1
+    applied = frame_of(mixing.apply_mix(table(spark, rows)))
+    assert len(applied) == sum(r["copies"] for r in got)  # rows without an id among them
+    assert mixing.mix(table(spark, [])).count() == 0 and mixing.apply_mix(table(spark, [])).count() == 0
+
+
 def test_simhash(spark, corpus):
     import xxhash
 
@@ -365,15 +390,85 @@ def test_language(spark):
     assert language_id.identify(table(spark, [(1, "abc", None, None)])).first()["lang_pred"] == "und"
 
 
-def test_ppm_code_length():
-    """Counts by hand: escapes go down to a uniform byte."""
-    model = language_id.Ppm({"x": [b"ab"]})
-    order0 = {b" ": 0, b"a": 1, b"b": 1}
-    got = model.code_lengths([b"a"])[0, 0]
-    assert got == pytest.approx(-np.log2(1 / 2), abs=1e-5)  # after four blanks the tree has seen one byte once
-    unknown = model.code_lengths([b"z"])[0, 0]
-    # escapes of 1/2 in the contexts of four to one blanks, 2/4 in the empty one, then a uniform byte
-    assert unknown == pytest.approx(4 * 1 + 1 + 8, abs=1e-4) and len(order0) == 3
+def test_ppm_against_plain_python(monkeypatch):
+    """Code lengths by dictionaries: contexts from long to short, an escape for each that does not know the byte."""
+    from collections import Counter
+    from math import log2
+
+    draw = random.Random(1)
+    texts = {lang: [prose(draw, draw.randint(1, 30), s).encode() for _ in range(6)] for lang, s in (("x", ["ka", "lo"]), ("y", ["é", "sch", "漢"]))}
+    texts["x"].append(b"")
+
+    def reference(trained: list[bytes], text: bytes) -> float:
+        counts: list[Counter] = [Counter() for _ in range(5)]
+        for t in trained:
+            padded = b"    " + t
+            for i in range(4, len(padded)):
+                for k in range(5):
+                    counts[k][padded[i - k : i + 1]] += 1
+        bits, padded = 0.0, b"    " + text
+        for i in range(4, len(padded)):
+            for k in range(4, -1, -1):
+                after = [n for gram, n in counts[k].items() if gram[:-1] == padded[i - k : i]]
+                if n := counts[k][padded[i - k : i + 1]]:
+                    bits -= log2(n / (sum(after) + len(after)))
+                    break
+                if after:
+                    bits -= log2(len(after) / (sum(after) + len(after)))
+            else:
+                bits += 8
+        return bits
+
+    asked = [b"", b"kalo", b"zz\xff", "éschka 漢".encode(), *texts["y"][:2], b"kalokalo " * 40]
+    want = [[reference(texts[lang], t) for lang in "xy"] for t in asked]
+    for room in (4_000_000, 7):
+        monkeypatch.setattr(language_id, "BATCH_BYTES", room)
+        model = language_id.Ppm({lang: language_id.gram_counts(t) for lang, t in texts.items()})
+        assert np.allclose(model.code_lengths(asked), want, atol=1e-2, rtol=1e-4)
+
+
+def test_language_edges(spark):
+    marks = ["\u00b2", "\u00bd", "\u2460", "\u2167", "12 _ -", " "]  # digits and numerals of all kinds, no letters
+    rows = [(i, t, "aa", "s") for i, t in enumerate(marks)]
+    rows += [(100 + i, "kalo mina " * (5000 if i % 2 else 3), "aa", "s") for i in range(8)] + [(200 + i, "schung ber " * 4000, "bb", "s") for i in range(8)] + [(300, "schung", None, "s")] * 2
+    got = frame_of(language_id.identify(table(spark, rows)))
+    by = {r["doc_id"]: r for r in got}
+    assert all(by[i]["lang_pred"] == "und" and by[i]["score"] == 0 for i in range(len(marks)))
+    # texts of tens of thousands of characters teach their language too, and repeated rows agree
+    assert by[300]["lang_pred"] == "bb" and len({str(r) for r in got if r["doc_id"] == 300}) == 1 and len(got) == len(rows)
+
+
+def test_toxicity_risk():
+    """The risk by its definition and its gradient by differences."""
+    draw = np.random.default_rng(3)
+    names = {w: i for i, w in enumerate("abcdef")}
+    make = lambda n: toxicity.Rows([{w for w in names if draw.random() < 0.4} for _ in range(n)], names)
+    positives, others, prior = make(7), make(20), 0.3
+    theta = draw.normal(size=7)
+
+    def plain(theta):
+        sums = [[theta[-1] + sum(theta[c] for c, r in zip(rows.columns, rows.rows) if r == i) for i in range(rows.n)] for rows in (positives, others)]
+        loss = lambda zs, sign: np.mean([np.log1p(np.exp(-sign * z)) for z in zs])
+        return prior * loss(sums[0], 1), loss(sums[1], -1) - prior * loss(sums[0], -1)
+
+    positive, negative, of_positive, of_negative = toxicity.risk(theta, positives, others, prior)
+    assert np.allclose((positive, negative), plain(theta))
+    for i in range(7):
+        step = np.eye(7)[i] * 1e-5
+        up, down = plain(theta + step), plain(theta - step)
+        assert np.allclose((of_positive[i], of_negative[i]), (np.array(up) - np.array(down)) / 2e-5, atol=1e-6)
+
+
+def test_toxicity_edges(spark):
+    assert toxicity.words("Ab 漢字文 ab เด็ก") >= {"ab", "漢字文", "漢字", "字文"}
+    labels = spark.createDataFrame([(i, i % 2) for i in range(400)], "doc_id long, toxic int")
+    assert toxicity.score(table(spark, []), labels).count() == 0
+    assert toxicity.score(table(spark, [(1, "a")]), labels.where("false")).first()["predicted"] == 0
+    draw = random.Random(4)
+    rows = [(i, ("山川田" if i % 2 else "花鳥風") + "".join(draw.choices("一二三四五六七八九十", k=40)) + " " + prose(draw, 6000 if i % 40 < 2 else 5)) for i in range(400)]
+    got = frame_of(toxicity.score(table(spark, [*rows, rows[0], rows[0]]), labels))
+    held = [r for r in got if r["held_out"]]
+    assert np.mean([r["predicted"] == r["doc_id"] % 2 for r in held]) > 0.9 and len({r["score"] for r in got if r["doc_id"] == 0}) == 1
 
 
 def test_toxicity(spark):
@@ -414,6 +509,75 @@ def test_html(spark):
     assert ((html_text.trained().margin(x) > 0) == (y > 0)).mean() > 0.98
 
 
+def test_html_leaves_no_markup(spark):
+    """Open quotes, cut tags, bogus comments and character references."""
+    article = "<article><h1>T</h1>{}<p>The end of it, and enough words to be sure.</p></article>"
+    cases = {
+        '<p class="x>First one here. It goes on.</p><p>Second, that follows.</p>': ["First one here. It goes on.", "Second, that follows."],
+        "<p title='it>First one here.</p></ x><p>Second, that follows.</p>": ["First one here.", "Second, that follows."],
+        "<p>One &lt;b&gt; &#39;q&#39; &eacute; &amp;amp; two.</p><!-- <p>no</p> -->": ["One <b> 'q' é &amp; two."],
+        "<p>Broken</p><? no ?><p>here, it is.</p>": ["Broken", "here, it is."],
+    }
+    pages = [article.format(body) for body in cases]
+    cut = "<article><h1>T</h1><p>First part, with enough words. And more.</p><p class='x"
+    got = [r["text"].split("\n") for r in html_text.main_text(spark.createDataFrame([(i, "u", p) for i, p in enumerate([*pages, cut])], "page_id long, url string, html string")).orderBy("page_id").collect()]
+    for text, want in zip(got, cases.values()):
+        assert text == ["T", *want, "The end of it, and enough words to be sure."]
+    assert got[-1] == ["T", "First part, with enough words. And more."]
+    assert html_text.main_text(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
+
+
+def test_html_against_a_plain_walk(spark):
+    """Pages of other layouts than those learned from, against a walk over the tree that knows what to leave out."""
+    from html.parser import HTMLParser
+
+    class Walk(HTMLParser):
+        def __init__(self):
+            super().__init__()
+            self.out, self.now, self.skip = [], "", 0
+
+        def flush(self):
+            if text := " ".join(self.now.split()):
+                self.out.append(text)
+            self.now = ""
+
+        def handle_starttag(self, tag, attributes):
+            if tag not in ("b", "a", "em"):
+                self.flush()
+            if self.skip or tag in ("nav", "header", "footer", "aside", "form", "script", "style", "title") or dict(attributes).get("data-out"):
+                self.skip += 1
+
+        def handle_endtag(self, tag):
+            if tag not in ("b", "a", "em"):
+                self.flush()
+            self.skip -= bool(self.skip)
+
+        def handle_data(self, data):
+            if not self.skip:
+                self.now += data
+
+    draw = random.Random(21)
+    say = lambda a, b: prose(draw, draw.randint(a, b), "lorem ipsum dolor sit amet sed quia non".split()).capitalize() + "."
+    pages = []
+    for i in range(60):
+        junk = lambda name, tag="div": f'<{tag} class="{name}" data-out="1"><p>{say(2, 8)}</p></{tag}>'
+        body = "".join(f"<p>{say(8, 40)} <em>{say(1, 3)}</em> {say(5, 20)}</p>" + (f"<h2>{say(2, 5)}</h2>" if draw.random() < 0.3 else "") for _ in range(draw.randint(3, 9)))
+        main = draw.choice([f"<main><h1>{say(2, 6)}</h1>{body}</main>", f'<div id="main-content"><h1>{say(2, 6)}</h1>{body}</div>', f'<section class="post-body">{body}</section>'])
+        side = draw.choice([f"<aside><p>{say(3, 9)}</p></aside>", junk("sidebar-widget"), ""])
+        tail = draw.choice([junk("user-comments", "section"), "", f"<form><label>{say(1, 2)}</label></form>"])
+        menu = "<nav>" + "".join(f"<a href='#'>{say(1, 2)}</a> " for _ in range(5)) + "</nav>"
+        pages.append(f"<html><head><title>{say(1, 4)}</title></head><body>{junk('cookie-consent')}<header><p>{say(1, 4)}</p></header>{menu}{main}{side}{tail}{junk('advert')}<footer>{say(2, 6)}</footer></body></html>")
+    right = 0
+    for r in html_text.main_text(spark.createDataFrame([(i, "u", p) for i, p in enumerate(pages)], "page_id long, url string, html string")).collect():
+        walk = Walk()
+        walk.feed(pages[r["page_id"]])
+        walk.flush()
+        right += r["text"].split("\n") == walk.out
+    assert right >= 54  # the trees have seen none of these layouts
+    long = f"<html><body><article>{'<p>' + say(9, 9) + '</p>'}" + "<p>word after word, and so on.</p>" * 60_000 + "</article></body></html>"
+    assert html_text.main_text(spark.createDataFrame([(1, "u", long)], "page_id long, url string, html string")).first()["text"].count("\n") == 60_000
+
+
 def test_decoding_is_consistent():
     page = html_text.Page("<body><div><p>a</p><p>b</p></div><div>c</div></body>")
     draw = np.random.default_rng(0)
@@ -422,6 +586,6 @@ def test_decoding_is_consistent():
         assert all(kept[page.parent[i]] for i in range(1, len(kept)) if kept[i])
 
 
-@pytest.mark.parametrize("operator", [exact_dedup.exact_groups, quality_rules.quality, mixing.mix, simhash_dedup.near_groups, substring_dedup.remove_repeats, pii.find, lambda d: byte_bpe.encode(d, digests=True)])
+@pytest.mark.parametrize("operator", [exact_dedup.exact_groups, quality_rules.quality, mixing.mix, simhash_dedup.near_groups, substring_dedup.remove_repeats, pii.find, language_id.identify, lambda d: byte_bpe.encode(d, digests=True)])
 def test_empty_table(spark, operator):
     assert operator(table(spark, [])).count() == 0

@@ -42,3 +42,8 @@ def test_dedup_counts_rows(spark):
         left = drop(table(spark, rows))
         assert left.columns == table(spark, rows).columns
         assert sorted((str(r["doc_id"]), r["text"] and " ".join(r["text"].split())) for r in left.collect()) == want
+
+
+def test_empty_table(spark, tmp_path):
+    table(spark, []).write.parquet(str(tmp_path / "documents.parquet"))
+    assert corpus_pipeline.run(spark, str(tmp_path)).count() == 0

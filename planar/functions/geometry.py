@@ -124,12 +124,22 @@ def circle_overlaps(p: Column, r2: Column, box: Column) -> Column:
 def circle_box(p: Column, r: Column) -> Column:
     """Box of a circle, a little wider so that no rounding loses its rim."""
     wide = r * (1 + 1e-12)
-    return F.struct((p["x"] - wide).alias("xmin"), (p["y"] - wide).alias("ymin"), (p["x"] + wide).alias("xmax"), (p["y"] + wide).alias("ymax"))
+    return F.struct(
+        (p["x"] - wide).alias("xmin"),
+        (p["y"] - wide).alias("ymin"),
+        (p["x"] + wide).alias("xmax"),
+        (p["y"] + wide).alias("ymax"),
+    )
 
 
 def grown(box: Column, by) -> Column:
     d = _d(by)
-    return F.struct((box["xmin"] - d).alias("xmin"), (box["ymin"] - d).alias("ymin"), (box["xmax"] + d).alias("xmax"), (box["ymax"] + d).alias("ymax"))
+    return F.struct(
+        (box["xmin"] - d).alias("xmin"),
+        (box["ymin"] - d).alias("ymin"),
+        (box["xmax"] + d).alias("xmax"),
+        (box["ymax"] + d).alias("ymax"),
+    )
 
 
 def width(box: Column) -> Column:
@@ -188,7 +198,12 @@ def point_in_polygon(p: Column, ring: Column) -> Column:
 
 def mbr_agg(box: Column) -> Column:
     """Covering box of a group."""
-    return F.struct(F.min(box["xmin"]).alias("xmin"), F.min(box["ymin"]).alias("ymin"), F.max(box["xmax"]).alias("xmax"), F.max(box["ymax"]).alias("ymax"))
+    return F.struct(
+        F.min(box["xmin"]).alias("xmin"),
+        F.min(box["ymin"]).alias("ymin"),
+        F.max(box["xmax"]).alias("xmax"),
+        F.max(box["ymax"]).alias("ymax"),
+    )
 
 
 def to_wkt(geometry: Column, kind: str) -> Column:
@@ -196,7 +211,13 @@ def to_wkt(geometry: Column, kind: str) -> Column:
     if kind == "point":
         return F.concat(F.lit("POINT ("), text(geometry["x"], geometry["y"]), F.lit(")"))
     if kind == "segment":
-        return F.concat(F.lit("LINESTRING ("), text(geometry["x1"], geometry["y1"]), F.lit(", "), text(geometry["x2"], geometry["y2"]), F.lit(")"))
+        return F.concat(
+            F.lit("LINESTRING ("),
+            text(geometry["x1"], geometry["y1"]),
+            F.lit(", "),
+            text(geometry["x2"], geometry["y2"]),
+            F.lit(")"),
+        )
     if kind == "box":
         b = geometry
         corners = [("xmin", "ymin"), ("xmax", "ymin"), ("xmax", "ymax"), ("xmin", "ymax"), ("xmin", "ymin")]
@@ -215,7 +236,10 @@ def from_wkt(wkt: Column, kind: str) -> Column:
         return F.when(F.size(numbers) >= 2, point(at(0), at(1)))
     if kind == "segment":
         return F.when(F.size(numbers) >= 4, segment(at(0), at(1), at(2), at(3)))
-    ring = F.transform(F.sequence(F.lit(0), (F.size(numbers) / 2 - 2).cast("int")), lambda i: F.struct(F.get(numbers, 2 * i).alias("x"), F.get(numbers, 2 * i + 1).alias("y")))
+    ring = F.transform(
+        F.sequence(F.lit(0), (F.size(numbers) / 2 - 2).cast("int")),
+        lambda i: F.struct(F.get(numbers, 2 * i).alias("x"), F.get(numbers, 2 * i + 1).alias("y")),
+    )
     if kind == "polygon":
         return F.when(F.size(numbers) >= 8, ring)
     if kind == "box":

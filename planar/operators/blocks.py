@@ -3,6 +3,7 @@ operations of one's own. A block has a bounded number of records, so it fits one
 
 from __future__ import annotations
 
+from collections import OrderedDict
 from collections.abc import Callable
 
 import numpy as np
@@ -10,97 +11,29 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from planar.plans.index import Block, SpatialIndex
+from planar.functions import geometry as g
+from planar.plans.index import Block, SpatialIndex, with_cell
 from planar.plans.prune import pair_frame, prune, prune_pairs, scan_blocks
+from planar.plans.tree import PackedTree, sweep
+from planar.storage import small
 
-FANOUT = 16
-
-
-class PackedTree:
-    """A static tree over boxes in arrays: records in slab order, levels of boxes over FANOUT entries each."""
-
-    def __init__(self, boxes: np.ndarray):
-        n = len(boxes)
-        slabs = max(1, int(np.ceil(np.sqrt(n / FANOUT))))
-        x, y = boxes[:, 0] + boxes[:, 2], boxes[:, 1] + boxes[:, 3]
-        slab = np.empty(n, np.int64)
-        slab[np.argsort(x, kind="stable")] = np.arange(n) * slabs // max(1, n)
-        self.order = np.lexsort((y, slab))
-        self.levels = [boxes[self.order]]
-        while len(self.levels[-1]) > FANOUT:
-            below = self.levels[-1]
-            cuts = np.arange(0, len(below), FANOUT)
-            self.levels.append(np.column_stack([np.minimum.reduceat(below[:, 0], cuts), np.minimum.reduceat(below[:, 1], cuts), np.maximum.reduceat(below[:, 2], cuts), np.maximum.reduceat(below[:, 3], cuts)]))
-
-    def _children(self, level: int, nodes: np.ndarray) -> np.ndarray:
-        kids = (nodes[:, None] * FANOUT + np.arange(FANOUT)).ravel()
-        return kids[kids < len(self.levels[level - 1])]
-
-    def search(self, box) -> np.ndarray:
-        """Records whose boxes meet a box."""
-        nodes = np.arange(len(self.levels[-1]))
-        for level in range(len(self.levels) - 1, -1, -1):
-            b = self.levels[level][nodes]
-            nodes = nodes[(b[:, 0] <= box[2]) & (b[:, 2] >= box[0]) & (b[:, 1] <= box[3]) & (b[:, 3] >= box[1])]
-            if level:
-                nodes = self._children(level, nodes)
-        return self.order[nodes]
-
-    def nearest(self, x: float, y: float, k: int) -> np.ndarray:
-        """The k records nearest to a point, and all others as near as the last: nodes level by level, those beyond the
-        k-th of the farthest corners are dropped."""
-        nodes = np.arange(len(self.levels[-1]))
-        for level in range(len(self.levels) - 1, -1, -1):
-            b = self.levels[level][nodes]
-            near = np.maximum(np.maximum(b[:, 0] - x, x - b[:, 2]), 0) ** 2 + np.maximum(np.maximum(b[:, 1] - y, y - b[:, 3]), 0) ** 2
-            far = near if level == 0 else np.maximum(abs(x - b[:, 0]), abs(x - b[:, 2])) ** 2 + np.maximum(abs(y - b[:, 1]), abs(y - b[:, 3])) ** 2
-            if len(nodes) > k:  # every node holds at least one record
-                nodes = nodes[near <= np.partition(far, k - 1)[k - 1]]
-            if level:
-                nodes = self._children(level, nodes)
-        return self.order[nodes]
-
-    def join(self, other: PackedTree) -> tuple[np.ndarray, np.ndarray]:
-        """Pairs of records that meet: both trees are descended together."""
-        i, j = len(self.levels) - 1, len(other.levels) - 1
-        a, b = (v.ravel() for v in np.meshgrid(np.arange(len(self.levels[i])), np.arange(len(other.levels[j])), indexing="ij"))
-        while True:
-            p, q = self.levels[i][a], other.levels[j][b]
-            hit = (p[:, 0] <= q[:, 2]) & (p[:, 2] >= q[:, 0]) & (p[:, 1] <= q[:, 3]) & (p[:, 3] >= q[:, 1])
-            a, b = a[hit], b[hit]
-            if not i and not j:
-                return self.order[a], other.order[b]
-            if i >= j:
-                a, b = self._spread(a, b, len(self.levels[i - 1]))
-                i -= 1
-            else:
-                b, a = self._spread(b, a, len(other.levels[j - 1]))
-                j -= 1
-
-    @staticmethod
-    def _spread(nodes: np.ndarray, partners: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
-        kids = (nodes[:, None] * FANOUT + np.arange(FANOUT)).ravel()
-        partners = np.repeat(partners, FANOUT)
-        ok = kids < size
-        return kids[ok], partners[ok]
-
-
-def sweep(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs of boxes that meet, by a line that moves along x: each box meets those that begin inside its width."""
-    out_a, out_b = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
-    for first, second, flip in ((a, b, False), (b, a, True)):
-        order = np.argsort(second[:, 0], kind="stable")
-        starts = second[order, 0]
-        low = np.searchsorted(starts, first[:, 0], "right" if flip else "left")
-        high = np.searchsorted(starts, first[:, 2], "right")
-        for at in range(0, len(first), 4096):
-            counts = np.maximum(high[at : at + 4096] - low[at : at + 4096], 0)
-            own = np.repeat(np.arange(at, at + len(counts)), counts)
-            other = order[np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts) + np.repeat(low[at : at + 4096], counts)]
-            ok = (first[own, 1] <= second[other, 3]) & (first[own, 3] >= second[other, 1])
-            out_a.append(other[ok] if flip else own[ok])
-            out_b.append(own[ok] if flip else other[ok])
-    return np.concatenate(out_a), np.concatenate(out_b)
+#: Trees that a worker keeps from one task or query to the next.
+KEPT_TREES = 64
+_TREES: OrderedDict[tuple, PackedTree] = OrderedDict()
+
+
+def _tree(key: tuple | None, boxes: np.ndarray) -> PackedTree:
+    """The tree of a block: built when the block is read, kept by the layout's version, the pid and the number of
+    records. Records of a block come in the order of its file, so a kept tree fits them."""
+    if key is None:
+        return PackedTree(boxes)
+    key = (*key, len(boxes), hash(boxes.tobytes()))
+    if key not in _TREES:
+        _TREES[key] = PackedTree(boxes)
+        if len(_TREES) > KEPT_TREES:
+            _TREES.popitem(last=False)
+    _TREES.move_to_end(key)
+    return _TREES[key]
 
 
 def boxes_of(frame: pd.DataFrame, column: str = "mbr", grow: float = 0.0) -> np.ndarray:
@@ -117,10 +50,13 @@ def pair_join(left: DataFrame, right: DataFrame, method: str, grow: float = 0.0)
 
     def work(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
         if not len(a) or not len(b):
-            return pd.DataFrame({c: [] for c in names})
+            return pd.DataFrame({c: pd.Series([], dtype=object) for c in names})
         p, q = boxes_of(a, "mbr_r"), boxes_of(b, "mbr_s", grow)
         i, j = PackedTree(p).join(PackedTree(q)) if method == "tree" else sweep(p, q)
-        return pd.concat([a.drop(columns="pair").iloc[i].reset_index(drop=True), b.drop(columns="pair_s").iloc[j].reset_index(drop=True)], axis=1)[names]
+        return pd.concat(
+            [a.drop(columns="pair").iloc[i].reset_index(drop=True), b.drop(columns="pair_s").iloc[j].reset_index(drop=True)],
+            axis=1,
+        )[names]
 
     # both sides come from one pair table: a new name keeps their columns apart
     return left.groupBy("pair").cogroup(right.withColumnRenamed("pair", "pair_s").groupBy("pair_s")).applyInPandas(work, schema)
@@ -130,18 +66,26 @@ def spatial_map(index: SpatialIndex, block_filter: Callable[[Block], bool], fn:
     """fn(box, tree, records) once per block that the filter keeps. fn gets pandas records and gives pandas records."""
     blocks = prune(index, block_filter)
     boxes = {b.pid: b.mbr for b in blocks}
+    version = index.meta["version"]
 
     def work(frame: pd.DataFrame) -> pd.DataFrame:
-        return fn(boxes[int(frame["pid"].iloc[0])], PackedTree(boxes_of(frame)), frame.drop(columns="pid"))
+        pid = int(frame["pid"].iloc[0])
+        return fn(boxes[pid], _tree((version, pid), boxes_of(frame)), frame.drop(columns="pid"))
 
     return scan_blocks(index, blocks).groupBy("pid").applyInPandas(work, schema)
 
 
-def spatial_map_pairs(r: SpatialIndex, s: SpatialIndex, fn: Callable, schema, pair_filter: Callable[[Block, Block], bool] | None = None) -> DataFrame:
+def spatial_map_pairs(
+    r: SpatialIndex,
+    s: SpatialIndex,
+    fn: Callable,
+    schema,
+    pair_filter: Callable[[Block, Block], bool] | None = None,
+) -> DataFrame:
     """fn((box, box), (tree, tree), (records, records)) once per pair of blocks that can match."""
     pairs = prune_pairs(r, s, theta=pair_filter)
     boxes = {i: (a.mbr, b.mbr) for i, (a, b) in enumerate(pairs)}
-    known = F.broadcast(pair_frame(r, pairs).select("pair", "pid_r", "pid_s"))
+    known = small(pair_frame(r, pairs).select("pair", "pid_r", "pid_s"), len(pairs))
     left = scan_blocks(r, list({a.pid: a for a, _ in pairs}.values())).withColumnRenamed("pid", "pid_r").join(known.drop("pid_s"), "pid_r").drop("pid_r")
     right = scan_blocks(s, list({b.pid: b for _, b in pairs}.values())).withColumnRenamed("pid", "pid_s").join(known.drop("pid_r"), "pid_s").drop("pid_s")
 
@@ -153,28 +97,43 @@ def spatial_map_pairs(r: SpatialIndex, s: SpatialIndex, fn: Callable, schema, pa
 
 
 def range_by_tree(index: SpatialIndex, area) -> DataFrame:
-    """The range query of a layout without copies, through the tree of every touched block."""
-    if index.replicated:
-        raise ValueError("a layout with copies reports through the owner rule: use range_query")
+    """The range query through the tree of every touched block. With copies, the block whose cell holds the upper left
+    corner of a record's common part with the area reports it."""
     columns = index.columns
 
     def work(_, tree: PackedTree, rows: pd.DataFrame) -> pd.DataFrame:
-        return rows.iloc[tree.search(area)][columns]
+        return rows.iloc[tree.search(area)][[*columns, "pid"]]
 
-    return spatial_map(index, lambda b: b.mbr[0] <= area[2] and b.mbr[2] >= area[0] and b.mbr[1] <= area[3] and b.mbr[3] >= area[1], work, index.data.select(columns).schema)
+    found = _with_pid(index, lambda b: b.mbr[0] <= area[2] and b.mbr[2] >= area[0] and b.mbr[1] <= area[3] and b.mbr[3] >= area[1], work)
+    if index.replicated:
+        wanted = F.struct(*[F.lit(float(v)).alias(n) for v, n in zip(area, ("xmin", "ymin", "xmax", "ymax"))])
+        found = with_cell(index, found).where(g.owns(F.col("cell"), g.reference_point(F.col("mbr"), wanted)))
+    return found.select(columns)
 
 
 def knn_by_tree(index: SpatialIndex, x: float, y: float, k: int) -> DataFrame:
-    """The k nearest, by the trees of the blocks within the catalog's bound, then one ranking."""
-    from planar.functions import geometry as g
-    from planar.operators.knn import _near2, radius_bound
+    """The k nearest, by the trees of the blocks within the catalog's bound, then one ranking. Of a record's copies the
+    one whose cell holds its point nearest to the query counts."""
+    from planar.operators.knn import near2, radius_bound, reported_once
 
     r2 = radius_bound(index, x, y, k)
     columns = index.columns
 
     def work(_, tree: PackedTree, rows: pd.DataFrame) -> pd.DataFrame:
-        return rows.iloc[tree.nearest(x, y, k)][columns]
+        return rows.iloc[tree.nearest(x, y, k)][[*columns, "pid"]]
+
+    near = _with_pid(index, lambda b: near2(x, y, b.mbr) <= r2, work)
+    if index.replicated:
+        near = reported_once(with_cell(index, near).withColumn("q", g.point(x, y)))
+    return near.select(*columns, g.min_dist2(g.point(x, y), F.col("mbr")).alias("dist2")).orderBy("dist2", *index.ids).limit(k)
+
+
+def _with_pid(index: SpatialIndex, block_filter: Callable[[Block], bool], work: Callable) -> DataFrame:
+    """spatial_map that keeps the pid of each record."""
+    blocks = prune(index, block_filter)
+    version = index.meta["version"]
+
+    def of_block(frame: pd.DataFrame) -> pd.DataFrame:
+        return work(None, _tree((version, int(frame["pid"].iloc[0])), boxes_of(frame)), frame)
 
-    near = spatial_map(index, lambda b: _near2(x, y, b.mbr) <= r2, work, index.data.select(columns).schema)
-    near = near.dropDuplicates(list(index.ids)) if index.replicated else near
-    return near.withColumn("dist2", g.min_dist2(g.point(x, y), F.col("mbr"))).orderBy("dist2", *index.ids).limit(k)
+    return scan_blocks(index, blocks).groupBy("pid").applyInPandas(of_block, index.data.select(*index.columns, "pid").schema)

@@ -14,9 +14,12 @@ from planar.operators.blocks import pair_join
 from planar.plans import partitioners as part
 from planar.plans.index import Block, SpatialIndex, heap_view
 from planar.plans.prune import join_cost, pair_frame, prune_pairs, scan_blocks
+from planar.storage import small
 
-#: Largest number of micro-cells on a side of a pair of blocks, and rows of the smaller block in one (about).
-MICRO, MICRO_ROWS = 32, 16
+#: Rows of the smaller block in a micro-cell (about), and most micro-cells on a side of a pair.
+MICRO_ROWS, MOST_MICRO = 16, 4096
+#: Cells of a level are joined 2^SHIFT by 2^SHIFT to one of the next; LEVELS reach a single cell.
+SHIFT, LEVELS = 3, 5
 
 
 def _named(df: DataFrame, side: str) -> DataFrame:
@@ -47,18 +50,83 @@ def join_brute(r: SpatialFrame, s: SpatialFrame, theta: str = "overlaps", grow:
     return rows.where(refine) if refine is not None else rows
 
 
-def join_sjmr(r: SpatialFrame | SpatialIndex, s: SpatialFrame | SpatialIndex, nx: int | None = None, ny: int | None = None, theta: str = "overlaps", grow: float = 0.0, refine: Column | None = None, rows_per_cell: int = 2000) -> DataFrame:
+def _extent(df: DataFrame) -> tuple:
+    """Bounds, number of records with a box, and the greatest width and height."""
+    box = F.col("mbr")
+    row = df.agg(
+        *[f(box[n]) for f, n in ((F.min, "xmin"), (F.min, "ymin"), (F.max, "xmax"), (F.max, "ymax"))],
+        F.count(box),
+        F.max(g.width(box)),
+        F.max(g.height(box)),
+    ).first()
+    return tuple(row) if row[4] else (0.0, 0.0, 1.0, 1.0, 0, 0.0, 0.0)
+
+
+def _on_levels(rows: DataFrame, x0: Column, y0: Column, x1: Column, y1: Column, top: Column | int) -> DataFrame:
+    """`rows` with own (the first level on which the record spans at most two cells each way) and a row for every cell
+    (_l, _x, _y) that it meets on its own level and those above, up to `top`.
+
+    x0 to y1 are cells of level 0. So a record has at most four rows a level, however large it is, and where all
+    records of both sides are small, `top` is 0 and it has one level.
+    """
+    rows = rows.withColumn("_s", F.struct(x0.alias("x0"), y0.alias("y0"), x1.alias("x1"), y1.alias("y1")))
+    fits = lambda j: ((F.shiftright("_s.x1", SHIFT * j) - F.shiftright("_s.x0", SHIFT * j)) <= 1) & ((F.shiftright("_s.y1", SHIFT * j) - F.shiftright("_s.y0", SHIFT * j)) <= 1)
+    own = F.lit(LEVELS - 1)
+    for j in range(LEVELS - 2, -1, -1):
+        own = F.when(fits(j), F.lit(j)).otherwise(own)
+    rows = rows.withColumn("own", own)
+    rows = rows.withColumn("_l", F.explode(F.sequence("own", F.greatest(F.col("own"), F.lit(top) if isinstance(top, int) else top))))
+    at = lambda c: F.expr(f"shiftright(_s.{c}, {SHIFT} * _l)")
+    rows = rows.withColumn("_x", F.explode(F.sequence(at("x0"), at("x1"))))
+    return rows.withColumn("_y", F.explode(F.sequence(at("y0"), at("y1")))).drop("_s")
+
+
+def _met(left: DataFrame, right: DataFrame, keys: list[str]) -> DataFrame:
+    """Two records meet on the higher of their levels, and only there. Columns own of both sides go."""
+    rows = left.withColumnRenamed("own", "_own_r").join(right.withColumnRenamed("own", "_own_s"), [*keys, "_l", "_x", "_y"])
+    return rows.where(F.col("_l") == F.greatest("_own_r", "_own_s")).drop("_own_r", "_own_s")
+
+
+def _top_level(reach: float, cell: float, slack: float) -> int:
+    """The level of whose cells a record of this width is smaller, with room for the rounding of its place."""
+    return next((j for j in range(LEVELS - 1) if reach * (1 + 1e-9) + slack < cell * (1 << SHIFT * j)), LEVELS - 1)
+
+
+def join_sjmr(
+    r: SpatialFrame | SpatialIndex,
+    s: SpatialFrame | SpatialIndex,
+    nx: int | None = None,
+    ny: int | None = None,
+    theta: str = "overlaps",
+    grow: float = 0.0,
+    refine: Column | None = None,
+    rows_per_cell: int = 200,
+) -> DataFrame:
     """Both inputs are dealt to the cells of a uniform grid, joined in each cell, and a pair is kept in the cell that
-    holds its reference point. Both inputs are shuffled, indexed or not."""
+    holds its reference point. Both inputs are shuffled, indexed or not.
+
+    Records much larger than a cell are dealt to coarser cells, and the others to these as well, so no record has more
+    than four copies a level. A hot cell is one key of a sort-merge join, which adaptive execution splits.
+    """
     left, right = _rows(r), _rows(s)
-    (a, n), (b, m) = part.space_of(left), part.space_of(right)
-    side = max(1, ceil(sqrt((n + m) / rows_per_cell)))
-    grid = part.Grid((min(a[0], b[0]) - grow, min(a[1], b[1]) - grow, max(a[2], b[2]) + grow, max(a[3], b[3]) + grow), nx or side, ny or side)
-    left = grid.assign(_named(left.where("mbr is not null"), "r").withColumn("mbr", F.col("mbr_r")))
-    right = grid.assign(_named(right.where("mbr is not null"), "s").withColumn("mbr", g.grown(F.col("mbr_s"), grow)))
-    at = g.reference_point(F.col("l.mbr"), F.col("t.mbr"))
-    rows = left.alias("l").join(right.alias("t"), F.col("l.pid") == F.col("t.pid")).where(g.overlaps(F.col("l.mbr"), F.col("t.mbr")) & predicate(theta, grow))
-    rows = rows.where(grid.row(at["y"]) * grid.nx + grid.column(at["x"]) == F.col("l.pid")).drop("pid", "mbr")
+    a, b = _extent(left), _extent(right)
+    side = min(MOST_MICRO, max(1, ceil(sqrt((a[4] + b[4]) / rows_per_cell))))
+    grid = part.Grid(
+        (min(a[0], b[0]) - grow, min(a[1], b[1]) - grow, max(a[2], b[2]) + grow, max(a[3], b[3]) + grow),
+        nx or side,
+        ny or side,
+    )
+    cells = (grid.space[2] - grid.space[0]) / grid.nx, (grid.space[3] - grid.space[1]) / grid.ny
+    slack = 1e-14 * max(map(abs, grid.space))
+    top = max(_top_level(max(a[5], b[5] + 2 * grow), cells[0], slack), _top_level(max(a[6], b[6] + 2 * grow), cells[1], slack))
+    spans = lambda box: (grid.column(box["xmin"]), grid.row(box["ymin"]), grid.column(box["xmax"]), grid.row(box["ymax"]))
+    left = _named(left.where("mbr is not null"), "r")
+    right = _named(right.where("mbr is not null"), "s")
+    wide = g.grown(F.col("mbr_s"), grow) if grow else F.col("mbr_s")
+    rows = _met(_on_levels(left, *spans(F.col("mbr_r")), top), _on_levels(right, *spans(wide), top), []).where(predicate(theta, grow))
+    at = g.reference_point(F.col("mbr_r"), wide)
+    here = lambda slot: F.call_function("shiftright", slot, F.col("_l") * SHIFT)
+    rows = rows.where((here(grid.column(at["x"])) == F.col("_x")) & (here(grid.row(at["y"])) == F.col("_y"))).drop("_l", "_x", "_y")
     return rows.where(refine) if refine is not None else rows
 
 
@@ -71,8 +139,17 @@ def _owned(rows: DataFrame, r_copies: bool, s_copies: bool) -> DataFrame:
 
 
 def _micro(pairs: DataFrame) -> DataFrame:
-    n = F.least(F.greatest(F.ceil(F.sqrt(F.least("n_r", "n_s") / MICRO_ROWS)), F.lit(1)), F.lit(MICRO)).cast("int")
-    return pairs.withColumn("m", n)
+    """m, the micro-cells on a side of each pair, and top, the highest level that a record of it needs."""
+    n = F.least(F.greatest(F.ceil(F.sqrt(F.least("n_r", "n_s") / MICRO_ROWS)), F.lit(1)), F.lit(MOST_MICRO)).cast("int")
+    pairs = pairs.withColumn("m", n)
+    w = F.col("window")
+    slack = 1e-14 * F.greatest(*[F.abs(w[c]) for c in ("xmin", "ymin", "xmax", "ymax")])  # for the rounding of places
+    within = lambda reach, side, j: (F.col(reach) * (1 + 1e-9) + slack) * F.col("m") < side * (1 << SHIFT * j)
+    small_in = lambda j: within("wide", g.width(w), j) & within("high", g.height(w), j)
+    top = F.lit(LEVELS - 1)
+    for j in range(LEVELS - 2, -1, -1):
+        top = F.when(small_in(j) | (F.col("m") <= 1 << SHIFT * j), F.lit(j)).otherwise(top)
+    return pairs.withColumn("top", top)
 
 
 def _slot(value: Column, low: Column, high: Column) -> Column:
@@ -84,44 +161,72 @@ def _in_window(rows: DataFrame, mbr: str, grow: float) -> DataFrame:
     w = F.col("window")
     box = g.grown(F.col(mbr), grow) if grow else F.col(mbr)
     rows = rows.where(g.overlaps(box, w))
-    rows = rows.withColumn("_x", F.explode(F.sequence(_slot(box["xmin"], w["xmin"], w["xmax"]), _slot(box["xmax"], w["xmin"], w["xmax"]))))
-    return rows.withColumn("_y", F.explode(F.sequence(_slot(box["ymin"], w["ymin"], w["ymax"]), _slot(box["ymax"], w["ymin"], w["ymax"]))))
+    spans = [_slot(box[c], w[f"{c[0]}min"], w[f"{c[0]}max"]) for c in ("xmin", "ymin", "xmax", "ymax")]
+    return _on_levels(rows, *spans, F.col("top"))
 
 
 def _local_cells(left: DataFrame, right: DataFrame, theta: str, grow: float) -> DataFrame:
     """Join on pair and micro-cell; of the micro-cells that two records share, the one with their reference point."""
     left = _in_window(left, "mbr_r", 0.0)
-    right = _in_window(right, "mbr_s", grow).drop("cell_r", "cell_s", "window", "m")
-    rows = left.join(right, ["pair", "_x", "_y"]).where(predicate(theta, grow))
+    right = _in_window(right, "mbr_s", grow).drop("cell_r", "cell_s", "window", "m", "top")
+    rows = _met(left, right, ["pair"]).where(predicate(theta, grow))
     w = F.col("window")
     s = g.grown(F.col("mbr_s"), grow) if grow else F.col("mbr_s")
     at = g.reference_point(F.col("mbr_r"), s)
-    return rows.where((_slot(at["x"], w["xmin"], w["xmax"]) == F.col("_x")) & (_slot(at["y"], w["ymin"], w["ymax"]) == F.col("_y")))
-
-
-def _join_pairs(left: DataFrame, right: DataFrame, pairs: DataFrame, theta: str, grow: float, local: str, copies: tuple[bool, bool]) -> DataFrame:
+    here = lambda slot: F.call_function("shiftright", slot, F.col("_l") * SHIFT)
+    return rows.where(
+        (here(_slot(at["x"], w["xmin"], w["xmax"])) == F.col("_x")) & (here(_slot(at["y"], w["ymin"], w["ymax"])) == F.col("_y"))
+    )
+
+
+def _join_pairs(
+    left: DataFrame,
+    right: DataFrame,
+    pairs: DataFrame,
+    n_pairs: int,
+    theta: str,
+    grow: float,
+    local: str,
+    copies: tuple[bool, bool],
+) -> DataFrame:
     """left and right have pid; each goes to the pairs of its block and meets the other there."""
     keep = [c for c in (*[f"{c}_r" for c in left.columns], *[f"{c}_s" for c in right.columns]) if not c.startswith("pid_")]
-    shape = _micro(pairs).select("pair", "pid_r", "pid_s", "cell_r", "cell_s", "window", "m")
-    left = _named(left, "r").join(F.broadcast(shape.drop("pid_s")), "pid_r")
-    right = _named(right, "s").join(F.broadcast(shape.drop("pid_r")), "pid_s")
+    shape = _micro(pairs).select("pair", "pid_r", "pid_s", "cell_r", "cell_s", "window", "m", "top")
+    left = _named(left, "r").join(small(shape.drop("pid_s"), n_pairs), "pid_r")
+    right = _named(right, "s").join(small(shape.drop("pid_r"), n_pairs), "pid_s")
     if local == "cells":
         rows = _local_cells(left, right, theta, grow)
     elif local == "nested":
-        rows = left.join(right.drop("cell_r", "cell_s", "window", "m"), "pair").where(predicate(theta, grow))
+        rows = left.join(right.drop("cell_r", "cell_s", "window", "m", "top"), "pair").where(predicate(theta, grow))
     elif local in ("sweep", "tree"):
-        rows = pair_join(left.drop("window", "m"), right.drop("cell_r", "cell_s", "window", "m"), local, grow).where(predicate(theta, grow))
+        rows = pair_join(
+            left.drop("window", "m", "top"),
+            right.drop("cell_r", "cell_s", "window", "m", "top"),
+            local,
+            grow,
+        ).where(predicate(theta, grow))
     else:
         raise ValueError(f"unknown local join {local}")
     return _owned(rows, *copies).select(keep)
 
 
-def join_distributed(r: SpatialIndex, s: SpatialIndex, theta: str = "overlaps", preprocess: str = "auto", local: str = "cells", refine: Column | None = None, grow: float = 0.0) -> DataFrame:
+def join_distributed(
+    r: SpatialIndex,
+    s: SpatialIndex,
+    theta: str = "overlaps",
+    preprocess: str = "auto",
+    local: str = "cells",
+    refine: Column | None = None,
+    grow: float = 0.0,
+) -> DataFrame:
     """Join block pairs of two layouts.
 
     never: all pairs of blocks that can match. always: the layout with fewer blocks is first dealt to the tiles of the
     other, so that one block meets one. auto: whichever makes fewer tasks. A distance predicate on a layout with copies
     would ask for reference points outside the stored cells, so it goes by the uniform grid instead.
+
+    If the larger layout is a table in buckets (plans.index.bucketed) and is joined after preprocessing with local
+    "sweep" or "tree", only the smaller one is shuffled: a task reads its buckets and meets what was dealt to them.
     """
     if theta == "dist" and (r.replicated or s.replicated):
         return join_sjmr(r, s, theta=theta, grow=grow, refine=refine)
@@ -134,7 +239,7 @@ def join_distributed(r: SpatialIndex, s: SpatialIndex, theta: str = "overlaps",
         used = pair_frame(r, pairs, grow)
         left = scan_blocks(r, _distinct(a for a, _ in pairs))
         right = scan_blocks(s, _distinct(b for _, b in pairs))
-        rows = _join_pairs(left, right, used, theta, grow, local, (r.replicated, s.replicated))
+        rows = _join_pairs(left, right, used, len(pairs), theta, grow, local, (r.replicated, s.replicated))
     return rows.where(refine) if refine is not None else rows
 
 
@@ -154,35 +259,66 @@ def repartition_to(small: SpatialIndex, large: SpatialIndex, grow: float = 0.0)
 def match_boxes(rows: DataFrame, index: SpatialIndex, grow: float = 0.0) -> DataFrame:
     """Records with the pid of every block whose box they meet. Blocks are filed in bins of a coarse grid, records look
     into the bins they meet, and a match counts in the bin of its reference point."""
-    space = (min(b.mbr[0] for b in index.blocks), min(b.mbr[1] for b in index.blocks), max(b.mbr[2] for b in index.blocks), max(b.mbr[3] for b in index.blocks)) if index.blocks else (0.0, 0.0, 1.0, 1.0)
+    space = (
+        min(b.mbr[0] for b in index.blocks),
+        min(b.mbr[1] for b in index.blocks),
+        max(b.mbr[2] for b in index.blocks),
+        max(b.mbr[3] for b in index.blocks),
+    ) if index.blocks else (0.0, 0.0, 1.0, 1.0)
     bins = part.grid_cells(space, max(1, len(index.blocks)))
     blocks = index.catalog().select(F.col("pid").alias("block"), F.col("mbr").alias("b_mbr"), g.grown(F.col("mbr"), grow).alias("mbr"))
     filed = bins.assign(blocks).select(F.col("pid").alias("bin"), "block", F.col("mbr").alias("b_mbr"))
     asked = bins.assign(rows).withColumnRenamed("pid", "bin")
     at = g.reference_point(F.col("mbr"), F.col("b_mbr"))
-    met = asked.join(F.broadcast(filed), "bin").where(g.overlaps(F.col("mbr"), F.col("b_mbr")))
-    return met.where(bins.row(at["y"]) * bins.nx + bins.column(at["x"]) == F.col("bin")).withColumn("pid", F.col("block")).select(*rows.columns, "pid")
+    met = asked.join(small(filed), "bin").where(g.overlaps(F.col("mbr"), F.col("b_mbr")))
+    return met.where(
+        bins.row(at["y"]) * bins.nx + bins.column(at["x"]) == F.col("bin")
+    ).withColumn("pid", F.col("block")).select(*rows.columns, "pid")
 
 
 def _join_prepared(r: SpatialIndex, s: SpatialIndex, theta: str, local: str, grow: float) -> DataFrame:
     r_small = len(r.blocks) <= len(s.blocks)
-    small, large = (r, s) if r_small else (s, r)
-    moved = repartition_to(small, large, grow)
-    per_block = max(1, sum(b.n_owned for b in small.blocks) // max(1, len(large.blocks)))
-    pairs = [(Block(b.pid, b.cell, b.mbr, per_block, 0), b) if r_small else (b, Block(b.pid, b.cell, b.mbr, per_block, 0)) for b in large.blocks]
-    frame = pair_frame(large, pairs, grow)
-    fixed = scan_blocks(large, large.blocks)
-    left, right = (moved, fixed) if r_small else (fixed, moved)
+    little, large = (r, s) if r_small else (s, r)
+    moved = repartition_to(little, large, grow)
     # copies of the small side exist only in the large side's cells, so one check of the cell serves both
     copies = (large.replicated and not r_small, large.replicated and r_small)
-    return _join_pairs(left, right, frame, theta, grow, local, copies)
+    if "buckets" in large.meta and local in ("sweep", "tree"):
+        return _join_in_buckets(moved, large, r_small, theta, local, grow, copies)
+    per_block = max(1, sum(b.n_owned for b in little.blocks) // max(1, len(large.blocks)))
+    reach = max((b.wide for b in little.blocks), default=0.0), max((b.high for b in little.blocks), default=0.0)
+    dealt = [Block(b.pid, b.cell, b.mbr, per_block, 0, 0, *reach) for b in large.blocks]
+    pairs = list(zip(dealt, large.blocks)) if r_small else list(zip(large.blocks, dealt))
+    fixed = scan_blocks(large, large.blocks)
+    left, right = (moved, fixed) if r_small else (fixed, moved)
+    return _join_pairs(left, right, pair_frame(large, pairs, grow), len(pairs), theta, grow, local, copies)
+
+
+def _join_in_buckets(
+    moved: DataFrame,
+    large: SpatialIndex,
+    r_small: bool,
+    theta: str,
+    local: str,
+    grow: float,
+    copies: tuple[bool, bool],
+) -> DataFrame:
+    """One block meets one: grouped by pid, by which the table's buckets are made."""
+    fixed = large.data.where("pid >= 0")
+    left, right = (moved, fixed) if r_small else (fixed, moved)
+    keep = [f"{c}_{side}" for df, side in ((left, "r"), (right, "s")) for c in df.columns if c != "pid"]
+    sides = [_named(df, side).withColumnRenamed(f"pid_{side}", "pair") for df, side in ((left, "r"), (right, "s"))]
+    sides = [df.select("*", F.col("pair").alias("_pid")) if side == 0 else df for side, df in enumerate(sides)]
+    rows = pair_join(*sides, local, grow).where(predicate(theta, grow))
+    if any(copies):
+        cells = large.catalog().select(F.col("pid").alias("_pid"), F.col("cell").alias("cell_r"), F.col("cell").alias("cell_s"))
+        rows = _owned(rows.join(small(cells, len(large.blocks)), "_pid"), *copies)
+    return rows.select(keep)
 
 
 def self_join(index: SpatialIndex, theta: str = "overlaps", ordered: bool = True, **options) -> DataFrame:
-    """A layout with itself; `ordered` keeps each unordered pair of different records once, by its first id."""
+    """A layout with itself; `ordered` keeps each unordered pair of different records once, smaller ids first."""
     rows = join_distributed(index, index, theta, **options)
-    name = index.ids[0]
-    return rows.where(F.col(f"{name}_r") < F.col(f"{name}_s")) if ordered else rows
+    return rows.where(F.struct(*_keys(index, "r")) < F.struct(*_keys(index, "s"))) if ordered else rows
 
 
 def _keys(index: SpatialIndex, side: str) -> list[str]:

@@ -11,6 +11,7 @@ from planar.frame import SpatialFrame
 from planar.functions import geometry as g
 from planar.plans.index import SpatialIndex, with_cell
 from planar.plans.prune import covered, meets, prune, scan_blocks
+from planar.storage import small
 
 Box = tuple[float, float, float, float]
 
@@ -24,31 +25,48 @@ def _hits(area: Column, bounds: str) -> Column:
     return g.strictly_inside(box, area) if bounds == "open" else g.overlaps(box, area)
 
 
-def range_scan(frame: SpatialFrame | DataFrame, area: Box, bounds: str = "closed", refine: Callable[[Box], Column] | None = None) -> DataFrame:
+def range_scan(
+    frame: SpatialFrame | DataFrame,
+    area: Box,
+    bounds: str = "closed",
+    refine: Callable[[Box], Column] | None = None,
+) -> DataFrame:
     """All records against the area: the platform without an index. `open` bounds are for points."""
     df = frame.df if isinstance(frame, SpatialFrame) else frame
     rows = df.where(_hits(literal(area), bounds))
     return rows.where(refine(area)) if refine else rows
 
 
-def range_query(index: SpatialIndex, area: Box, bounds: str = "closed", refine: Callable[[Box], Column] | None = None, copy_covered: bool = True, dedup: bool = True) -> DataFrame:
+def range_query(
+    index: SpatialIndex,
+    area: Box,
+    bounds: str = "closed",
+    refine: Callable[[Box], Column] | None = None,
+    copy_covered: bool = True,
+    dedup: bool = True,
+    use_local: bool = True,
+) -> DataFrame:
     """Records that overlap an area. No shuffle and no aggregation.
 
     Without replication, blocks inside the area are given back unread by any filter and only the blocks on its rim
     are filtered. With replication every touched block is filtered and a record is reported by the block whose cell
-    holds the upper left corner of its intersection with the area.
+    holds the upper left corner of its intersection with the area. Switches to measure each part: `copy_covered`, `dedup`
+    (the owner rule), and `use_local` (the comparisons reach the reader, which skips by its min-max ranges; without it
+    every record of a touched block is looked at).
     """
     blocks = prune(index, lambda b: meets(b.mbr, area))
     wanted = literal(area)
+    hits = _hits(wanted, bounds) if use_local else F.coalesce(_hits(wanted, bounds), F.lit(False))
     if index.replicated:
-        rows = scan_blocks(index, blocks).where(_hits(wanted, bounds))
+        rows = scan_blocks(index, blocks).where(hits)
         if dedup:
             rows = with_cell(index, rows).where(g.owns(F.col("cell"), g.reference_point(F.col("mbr"), wanted)))
         rows = rows.where(refine(area)) if refine else rows
         return rows.select(index.columns)
     inside = [b for b in blocks if copy_covered and covered(b.mbr, area, strictly=bounds == "open")]
-    rim = [b for b in blocks if b not in inside]
-    rows = scan_blocks(index, rim).where(_hits(wanted, bounds))
+    known = {b.pid for b in inside}
+    rim = [b for b in blocks if b.pid not in known]
+    rows = scan_blocks(index, rim).where(hits)
     rows = rows.where(refine(area)) if refine else rows
     rows = rows.select(index.columns)
     return rows.unionByName(scan_blocks(index, inside).select(index.columns)) if inside else rows
@@ -56,9 +74,14 @@ def range_query(index: SpatialIndex, area: Box, bounds: str = "closed", refine:
 
 def range_batch(index: SpatialIndex, queries: DataFrame, bounds: str = "closed") -> DataFrame:
     """qid and records for a set of areas (qid, box). Every touched block is read once for all queries that touch it."""
-    touched = F.broadcast(index.catalog().select("pid", "cell", F.col("mbr").alias("b_mbr"))).join(F.broadcast(queries.select("qid", "box")), g.overlaps(F.col("b_mbr"), F.col("box"))).select("pid", "cell", "qid", "box")
-    pids = {r[0] for r in touched.select("pid").distinct().collect()}  # at most one number per block
-    rows = scan_blocks(index, [b for b in index.blocks if b.pid in pids]).join(F.broadcast(touched), "pid").where(_hits(F.col("box"), bounds))
+    catalog = index.catalog().select("pid", "cell", F.col("mbr").alias("b_mbr"))
+    touched = small(catalog, len(index.blocks)).join(
+        small(queries.select("qid", "box")),
+        g.overlaps(F.col("b_mbr"), F.col("box")),
+    ).select("pid", "cell", "qid", "box")
+    counts = {r["pid"]: r["count"] for r in touched.groupBy("pid").count().collect()}  # at most one number per block
+    blocks = [b for b in index.blocks if b.pid in counts]
+    rows = scan_blocks(index, blocks).join(small(touched, sum(counts.values())), "pid").where(_hits(F.col("box"), bounds))
     if index.replicated:
         rows = rows.where(g.owns(F.col("cell"), g.reference_point(F.col("mbr"), F.col("box"))))
     return rows.select("qid", *index.columns)
@@ -66,4 +89,4 @@ def range_batch(index: SpatialIndex, queries: DataFrame, bounds: str = "closed")
 
 def range_batch_scan(frame: SpatialFrame, queries: DataFrame, bounds: str = "closed") -> DataFrame:
     """The same by one scan of everything."""
-    return frame.df.join(F.broadcast(queries.select("qid", "box")), _hits(F.col("box"), bounds)).select("qid", *frame.df.columns)
+    return frame.df.join(small(queries.select("qid", "box")), _hits(F.col("box"), bounds)).select("qid", *frame.df.columns)

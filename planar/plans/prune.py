@@ -9,6 +9,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from planar.plans.index import _BOX, Block, SpatialIndex
+from planar.plans.tree import PackedTree
+from planar.storage import small
 
 Box = tuple[float, float, float, float]
 #: More blocks than this are not listed in the filter but met by a semi-join.
@@ -38,41 +40,53 @@ def scan_blocks(index: SpatialIndex, blocks: list[Block]) -> DataFrame:
     if len(pids) <= LISTED:
         return index.data.where(F.col("pid").isin(pids) if pids else F.lit(False))
     wanted = index.data.sparkSession.createDataFrame([(p,) for p in pids], "pid int")
-    return index.data.join(F.broadcast(wanted), "pid", "left_semi")
+    return index.data.join(small(wanted, len(pids)), "pid", "left_semi")
 
 
-def prune_pairs(r: SpatialIndex, s: SpatialIndex, grow: float = 0.0, theta: Callable[[Block, Block], bool] | None = None) -> list[tuple[Block, Block]]:
+def prune_pairs(
+    r: SpatialIndex,
+    s: SpatialIndex,
+    grow: float = 0.0,
+    theta: Callable[[Block, Block], bool] | None = None,
+) -> list[tuple[Block, Block]]:
     """Pairs of blocks that can hold joining records.
 
     Two disjoint tilings pair where their half-open cells intersect; otherwise the closed boxes of the contents decide
-    (those of s grown by `grow`). Blocks of s are sorted by their lower side, so each block of r looks at a run of them.
+    (those of s grown by `grow`). The two catalogs are joined by packed trees, descended together.
     """
+    if not r.blocks or not s.blocks:
+        return []
     both = r.replicated and s.replicated and not grow
-    own = np.array([b.cell if both else b.mbr for b in r.blocks], float).reshape(-1, 4)
-    other = np.array([b.cell if both else b.mbr for b in s.blocks], float).reshape(-1, 4)
+    # finite stand-ins for the infinite sides of outer cells
+    own, other = (np.clip(np.array([b.cell if both else b.mbr for b in i.blocks], float), -8e307, 8e307) for i in (r, s))
     if grow:
         other = other + np.array([-grow, -grow, grow, grow])
-    order = np.argsort(other[:, 0], kind="stable")
-    other = other[order]
-    pairs = []
-    for i, box in enumerate(own):
-        stop = np.searchsorted(other[:, 0], box[2], "left" if both else "right")
-        part = other[:stop]
-        if both:
-            hits = (part[:, 2] > box[0]) & (part[:, 1] < box[3]) & (part[:, 3] > box[1])
-        else:
-            hits = (part[:, 2] >= box[0]) & (part[:, 1] <= box[3]) & (part[:, 3] >= box[1])
-        pairs += [(r.blocks[i], s.blocks[j]) for j in sorted(order[np.flatnonzero(hits)].tolist())]
+    i, j = PackedTree(own).join(PackedTree(other))
+    if both:
+        a, b = own[i], other[j]
+        open_ = (a[:, 0] < b[:, 2]) & (a[:, 2] > b[:, 0]) & (a[:, 1] < b[:, 3]) & (a[:, 3] > b[:, 1])
+        i, j = i[open_], j[open_]
+    pairs = [(r.blocks[i[at]], s.blocks[j[at]]) for at in np.lexsort((j, i))]
     return [p for p in pairs if theta(*p)] if theta else pairs
 
 
 def pair_frame(index: SpatialIndex, pairs: list[tuple[Block, Block]], grow: float = 0.0) -> DataFrame:
-    """pair, pid_r, pid_s, cell_r, cell_s, window (common part of the boxes, that of s grown), n_r, n_s: catalog-sized."""
+    """pair, pid_r, pid_s, cell_r, cell_s, window (common part of the boxes, that of s grown), n_r, n_s, wide and high (the
+    greatest record of both): catalog-sized."""
     rows = []
     for i, (a, b) in enumerate(pairs):
-        window = (max(a.mbr[0], b.mbr[0] - grow), max(a.mbr[1], b.mbr[1] - grow), min(a.mbr[2], b.mbr[2] + grow), min(a.mbr[3], b.mbr[3] + grow))
-        rows.append((i, a.pid, b.pid, a.cell, b.cell, window, a.n_rows, b.n_rows))
-    return index.data.sparkSession.createDataFrame(rows, f"pair int, pid_r int, pid_s int, cell_r {_BOX}, cell_s {_BOX}, window {_BOX}, n_r long, n_s long")
+        window = (
+            max(a.mbr[0], b.mbr[0] - grow),
+            max(a.mbr[1], b.mbr[1] - grow),
+            min(a.mbr[2], b.mbr[2] + grow),
+            min(a.mbr[3], b.mbr[3] + grow),
+        )
+        reach = (max(a.wide, b.wide + 2 * grow), max(a.high, b.high + 2 * grow))
+        rows.append((i, a.pid, b.pid, a.cell, b.cell, window, a.n_rows, b.n_rows, *reach))
+    return index.data.sparkSession.createDataFrame(
+        rows,
+        f"pair int, pid_r int, pid_s int, cell_r {_BOX}, cell_s {_BOX}, window {_BOX}, n_r long, n_s long, wide double, high double",
+    )
 
 
 def join_cost(r: SpatialIndex, s: SpatialIndex) -> tuple[int, int, bool]:

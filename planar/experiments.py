@@ -30,6 +30,12 @@ BATCH = 20
 CORES = (1, 2, 4)
 
 
+def rate(jobs: list) -> float:
+    """Jobs per minute of a batch whose code is compiled."""
+    timed(jobs[0])
+    return throughput(jobs)
+
+
 def _areas(frame: SpatialFrame, fraction: float, space) -> list[tuple]:
     w, h = (space[2] - space[0]) * fraction**0.5 / 2, (space[3] - space[1]) * fraction**0.5 / 2
     return [(r["x"] - w, r["y"] - h, r["x"] + w, r["y"] + h) for r in fx.centres(frame, BATCH).collect()]
@@ -40,17 +46,17 @@ def _range_rows(frame: SpatialFrame, indexes: dict[str, SpatialIndex], fraction:
     areas = _areas(frame, fraction, space)
     base = None
     if scan:
-        base = throughput([lambda a=a: rng.range_scan(frame, a) for a in areas])
+        base = rate([lambda a=a: rng.range_scan(frame, a) for a in areas])
         yield {**tags, "area": fraction, "method": "scan", "jobs_per_min": base}
     for name, index in indexes.items():
         blocks = [prune(index, lambda b, a=a: meets(b.mbr, a)) for a in areas]
-        rate = throughput([lambda a=a, i=index: rng.range_query(i, a) for a in areas])
+        per_min = rate([lambda a=a, i=index: rng.range_query(i, a) for a in areas])
         yield {
             **tags,
             "area": fraction,
             "method": name,
-            "jobs_per_min": rate,
-            "speed_up": speed_up(rate, base) if base else None,
+            "jobs_per_min": per_min,
+            "speed_up": speed_up(per_min, base) if base else None,
             "blocks": len(index.blocks),
             "blocks_touched": sum(map(len, blocks)) / BATCH,
             "rows_touched": sum(b.n_rows for x in blocks for b in x) / BATCH,
@@ -63,17 +69,17 @@ def _knn_rows(frame: SpatialFrame, indexes: dict[str, SpatialIndex], k: int, poi
     points = points or [(r["x"], r["y"]) for r in fx.centres(frame, BATCH).collect()]
     base = None
     if scan:
-        base = throughput([lambda p=p: knn.knn_scan(frame, *p, k) for p in points])
+        base = rate([lambda p=p: knn.knn_scan(frame, *p, k) for p in points])
         yield {**tags, "k": k, "method": "scan", "jobs_per_min": base}
     for name, index in indexes.items():
-        rate = throughput([lambda p=p, i=index: knn.knn(i, *p, k) for p in points])
+        per_min = rate([lambda p=p, i=index: knn.knn(i, *p, k) for p in points])
         rows = sum(knn.rows_read(index, *p, k) for p in points) / len(points)
         yield {
             **tags,
             "k": k,
             "method": name,
-            "jobs_per_min": rate,
-            "speed_up": speed_up(rate, base) if base else None,
+            "jobs_per_min": per_min,
+            "speed_up": speed_up(per_min, base) if base else None,
             "third_step": sum(knn.refined(index, *p, k) for p in points) / len(points),
             "rows_touched": rows,
             "of_rows": sum(b.n_owned for b in index.blocks),
@@ -143,7 +149,7 @@ def experiment(name: str, spark: SparkSession, d: str, blocks: int = 256, k: int
                         "edge": edge,
                         "method": scheme,
                         "owner_rule": dedup,
-                        "jobs_per_min": throughput([lambda a=a, i=index, x=dedup: rng.range_query(i, a, dedup=x) for a in areas]),
+                        "jobs_per_min": rate([lambda a=a, i=index, x=dedup: rng.range_query(i, a, dedup=x) for a in areas]),
                         "rows": sum(rng.range_query(index, a, dedup=dedup).count() for a in areas),
                         "replication": replication(index),
                     }

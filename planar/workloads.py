@@ -49,7 +49,7 @@ def indexed(
     key = (spark.sparkContext.applicationId, sf_dir, fixture, scheme, where, local, build, tuple(options.items()))
     if key not in _BUILT:
         frame = fx.stored(spark, sf_dir, fixture, where, **options)
-        _BUILT[key] = build_index(frame, scheme, blocks=blocks_of(frame.df.count()), local=local, **dict(build))
+        _BUILT[key] = build_index(frame, scheme, local=local, **({"blocks": blocks_of(frame.df.count())} | dict(build)))
     return _BUILT[key]
 
 

@@ -276,9 +276,10 @@ def test_stream_sessions_late_rows_and_catalog(spark, tmp_path):
     grid = part.Grid((0.0, 0.0, 10.0, 10.0), 2, 2)
     schema = "id long, who string, ts timestamp_ntz, x double, y double"
     first = [(1, "a", "2024-01-01 00:00:00", 1.0, 1.0), (2, "a", "2024-01-01 00:30:00", 1.0, 1.0), (3, "b", "2024-01-01 00:10:00", 9.0, 9.0), (4, "a", "2024-01-01 09:00:00", 1.0, 9.0)]
+    middle = [(7, "c", "2024-01-01 10:00:00", 9.0, 1.0)]
     late = [(5, "b", "2024-01-01 00:20:00", 9.0, 9.0), (6, "b", "2024-01-02 12:00:00", 9.0, 1.0)]
     rows = lambda some: spark.createDataFrame(some, "id long, who string, ts string, x double, y double").withColumn("ts", F.to_timestamp_ntz("ts"))
-    for some in (first, late):
+    for some in (first, middle, late):
         rows(some).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
         time.sleep(1.1)  # files are taken in the order of their times
     read = lambda: stream.timed_points(spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in")))
@@ -288,5 +289,6 @@ def test_stream_sessions_late_rows_and_catalog(spark, tmp_path):
     sessions = stream.session_counts(stream.timed_points(rows(first)), grid, "who").collect()
     assert sorted((r["who"], r["cell"], r["n"]) for r in sessions) == [("a", 0, 2), ("a", 2, 1), ("b", 3, 1)]
     index = build_index(SpatialFrame.of(rows(first).select("id", "x", "y"), "point"), "grid", plan=grid)
+    index = append(index, SpatialFrame.of(rows(middle).select("id", "x", "y"), "point"))
     stream.with_block(read(), index).writeStream.format("memory").queryName("placed").trigger(availableNow=True).start().awaitTermination()
-    assert {r["id"]: r["pid"] for r in spark.table("placed").collect()} == {1: 0, 2: 0, 3: 3, 4: 2, 5: 3}
+    assert {r["id"]: r["pid"] for r in spark.table("placed").collect()} == {1: 0, 2: 0, 3: 3, 4: 2, 5: 3, 7: 1, 6: 1}

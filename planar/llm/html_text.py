@@ -368,7 +368,7 @@ ORACLE = r"""
 WITH a AS (SELECT page_id, url, regexp_extract(coalesce(html, ''), '(?s)<article[^>]*>(.*?)(?:</article>|$)', 1) AS x FROM pages),
 b AS (SELECT page_id, url, string_split(regexp_replace(regexp_replace(regexp_replace(x, '<br *>', ' ', 'g'),
              '</?(?:p|h[1-6]|ul|ol|li|div|blockquote|section|article)(?: [^>]*)?>', chr(1), 'g'), '<[^>]*>', '', 'g'), chr(1)) AS parts FROM a),
-t AS (SELECT page_id, url, list_filter(list_transform(parts, p -> trim(regexp_replace(
-             regexp_replace(replace(replace(replace(p, '&quot;', '"'), '&lt;', '<'), '&gt;', '>'), '&amp;?', '&', 'g'), '\s+', ' ', 'g'))), p -> p <> '') AS blocks FROM b)
+t AS (SELECT page_id, url, list_filter(list_transform(parts, lambda p: trim(regexp_replace(
+             regexp_replace(replace(replace(replace(p, '&quot;', '"'), '&lt;', '<'), '&gt;', '>'), '&amp;?', '&', 'g'), '\s+', ' ', 'g'))), lambda p: p <> '') AS blocks FROM b)
 SELECT page_id, url, array_to_string(blocks, chr(10)) AS text, CAST(length(array_to_string(blocks, chr(10))) AS BIGINT) AS n_chars FROM t
 """

@@ -3,17 +3,21 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
+from operator import or_
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from planar.frame import SpatialFrame
 from planar.functions import geometry as g
-from planar.plans.index import SpatialIndex, with_cell
+from planar.plans.index import Block, SpatialIndex, with_cell
 from planar.plans.prune import covered, meets, prune, scan_blocks
 from planar.storage import small
 
 Box = tuple[float, float, float, float]
+#: Touched blocks whose cells are written into the filter; more than these are joined.
+WRITTEN_OUT = 32
 
 
 def literal(box: Box) -> Column:
@@ -60,7 +64,7 @@ def range_query(
     if index.replicated:
         rows = scan_blocks(index, blocks).where(hits)
         if dedup:
-            rows = with_cell(index, rows).where(g.owns(F.col("cell"), g.reference_point(F.col("mbr"), wanted)))
+            rows = _owned(index, rows, blocks, g.reference_point(F.col("mbr"), wanted))
         rows = rows.where(refine(area)) if refine else rows
         return rows.select(index.columns)
     inside = [b for b in blocks if copy_covered and covered(b.mbr, area, strictly=bounds == "open")]
@@ -72,6 +76,14 @@ def range_query(
     return rows.unionByName(scan_blocks(index, inside).select(index.columns)) if inside else rows
 
 
+def _owned(index: SpatialIndex, rows: DataFrame, blocks: list[Block], at: Column) -> DataFrame:
+    """Rows of some blocks whose reference point lies in the cell of their block. The cells of few blocks stand in the
+    filter itself; those of many are joined."""
+    if len(blocks) > WRITTEN_OUT:
+        return with_cell(index, rows).where(g.owns(F.col("cell"), at))
+    return rows.where(reduce(or_, [(F.col("pid") == b.pid) & g.owns(literal(b.cell), at) for b in blocks], F.lit(False)))
+
+
 def range_batch(index: SpatialIndex, queries: DataFrame, bounds: str = "closed") -> DataFrame:
     """qid and records for a set of areas (qid, box). Every touched block is read once for all queries that touch it."""
     catalog = index.catalog().select("pid", "cell", F.col("mbr").alias("b_mbr"))

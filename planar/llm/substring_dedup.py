@@ -25,25 +25,29 @@ from planar.llm.suffix_array import permuted_prefixes, suffix_array
 SPAN, GRAM = 50, 24
 #: Bytes of text whose anchors are found at once, and documents of a shard (about).
 BATCH_BYTES, SHARD_DOCS = 2_000_000, 1000
+#: Bytes whose hashes are made at once.
+CACHED = 32_768
 _BASE = 0xD6E8FEB86659FD93
 
 
-def _gram_hashes(data: np.ndarray, size: int) -> np.ndarray:
-    """Mixed hashes of all strings of `size` bytes, by doubling."""
+def _gram_hashes(data: np.ndarray) -> np.ndarray:
+    """Mixed hashes of all strings of GRAM bytes, from their words of eight bytes."""
+    n = len(data) - GRAM + 1
+    words = np.empty(n + GRAM - 8, "<u8")
+    for k in range(8):
+        part = words[k::8]
+        part[:] = np.frombuffer(data, "<u8", len(part), k)
     with np.errstate(over="ignore"):
-        now, have, power = (data.astype(np.uint64) + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15), 1, np.uint64(_BASE)
-        parts = [(1, now, power)]
-        while have * 2 <= size:
-            now = now[:-have] * power + now[have:]
-            have, power = have * 2, power * power
-            parts.append((have, now, power))
-        for part, hashes, factor in reversed(parts[:-1]):
-            if size - have >= part:
-                room = len(data) - have - part + 1
-                now = now[:room] * factor + hashes[have : have + room]
-                have += part
-        now = (now ^ (now >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
-        return now ^ (now >> np.uint64(29))
+        words *= np.uint64(0x9E3779B97F4A7C15)
+        words ^= words >> np.uint64(32)
+        out = words[:n] * np.uint64(_BASE)
+        for at in range(8, GRAM, 8):
+            out += words[at : at + n]
+            out *= np.uint64(_BASE)
+        out ^= out >> np.uint64(31)
+        out *= np.uint64(0xBF58476D1CE4E5B9)
+        out ^= out >> np.uint64(29)
+    return out
 
 
 def _mixed(hashes: np.ndarray) -> np.ndarray:
@@ -54,37 +58,48 @@ def _mixed(hashes: np.ndarray) -> np.ndarray:
         return out ^ (out >> np.uint64(32))
 
 
-def _least_at(values: np.ndarray, width: int) -> np.ndarray:
-    """Position of the least value, the first of equals, in every window of `width` values."""
-    n = len(values) - width + 1
-    at, step = np.arange(len(values)), 1
+def _least(values: np.ndarray, width: int) -> np.ndarray:
+    """The least value in every window of `width` values."""
+    n, now, step = len(values) - width + 1, values, 1
     while step * 2 <= width:
-        a, b = at[:-step], at[step:]
-        at = np.where(values[a] <= values[b], a, b)
+        now = np.minimum(now[:-step], now[step:])
         step *= 2
-    a, b = at[:n], at[width - step : width - step + n]
-    return np.where(values[a] <= values[b], a, b)
+    return np.minimum(now[:n], now[width - step : width - step + n])
 
 
 def stretches(texts: list[bytes]) -> tuple[np.ndarray, ...]:
     """text index, anchor hash, first window and number of windows (relative to its text) of every run of windows
-    with one anchor, over all texts of SPAN bytes or more."""
+    with one anchor, over all texts of SPAN bytes or more.
+
+    Runs are cut after as many windows as have one string of GRAM bytes in common: of a text that repeats itself,
+    windows of different strings of one hash follow each other.
+    """
     lengths = np.array([len(t) for t in texts], np.int64)
     data = np.frombuffer(b"".join(texts), np.uint8)
     if len(data) < SPAN:
         return tuple(np.empty(0, t) for t in (np.int64, np.uint64, np.int64, np.int64))
     starts = np.cumsum(lengths) - lengths
-    hashes = _gram_hashes(data, GRAM)
-    at = _least_at(hashes, SPAN - GRAM + 1)
-    owner = np.repeat(np.arange(len(texts)), lengths)[: len(at)]
-    whole = np.arange(len(at)) + SPAN <= (starts + lengths)[owner]
-    windows = np.flatnonzero(whole)
-    if not len(windows):
-        return tuple(np.empty(0, t) for t in (np.int64, np.uint64, np.int64, np.int64))
-    own, anchor = owner[windows], at[windows]
-    first = np.flatnonzero(np.r_[True, (anchor[1:] != anchor[:-1]) | (own[1:] != own[:-1])])
-    runs = np.diff(np.r_[first, len(windows)])
-    return own[first], _mixed(hashes[anchor[first]]), windows[first] - starts[own[first]], runs
+    # arrays of a block stay in the processor's cache
+    blocks = [_least(_gram_hashes(data[at : at + CACHED + SPAN - 1]), SPAN - GRAM + 1) for at in range(0, len(data) - SPAN + 1, CACHED)]
+    least = np.concatenate(blocks)
+    new = np.empty(len(least), bool)
+    new[0] = True
+    np.not_equal(least[1:], least[:-1], out=new[1:])
+    long = lengths >= SPAN
+    begins, ends = starts[long], (starts + lengths)[long] - SPAN + 1  # of the windows inside one text
+    new[begins] = True
+    new[ends[ends < len(new)]] = True
+    first = np.flatnonzero(new)
+    runs = np.diff(np.r_[first, len(new)])
+    owner = np.searchsorted(ends, first, "right")
+    inside = (owner < len(ends)) & (first >= np.r_[begins, len(data)][owner])
+    first, runs, owner = first[inside], runs[inside], owner[inside]
+    width = SPAN - GRAM + 1
+    parts = -(-runs // width)
+    if len(parts) and parts.max() > 1:
+        nth = np.arange(parts.sum()) - np.repeat(np.cumsum(parts) - parts, parts)
+        first, owner, runs = np.repeat(first, parts) + width * nth, np.repeat(owner, parts), np.minimum(np.repeat(runs, parts) - width * nth, width)
+    return np.flatnonzero(long)[owner], _mixed(least[first]), first - begins[owner], runs
 
 
 def _batches(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, list[bytes], np.ndarray]]:
@@ -149,17 +164,24 @@ def _anchors(bits: int):
                 docs.append(ids[rows[owner]])
                 keys.append(_key(anchor, bits))
             doc, key = np.concatenate(docs), np.concatenate(keys)
-            order = np.lexsort((doc, key))
+            order = np.argsort(key)
             doc, key = doc[order], key[order]
-            other = np.r_[True, key[1:] != key[:-1]] if len(key) else np.empty(0, bool)
+            first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]][: len(key)])
+            several = np.repeat(np.diff(np.r_[first, len(key)]) > 1, np.diff(np.r_[first, len(key)]))
+            if several.any():  # most anchors of a batch are alone: only the others have documents to put in order
+                part = np.flatnonzero(several)
+                doc[part] = doc[part[np.lexsort((doc[part], key[part]))]]
+            other = np.zeros(len(key), bool)
+            other[first] = True
             once = other | np.r_[True, doc[1:] != doc[:-1]][: len(doc)]
             doc, key, other = doc[once], key[once], other[once]
             between = ~other & ~np.r_[other[1:], True][: len(other)]
             out = []
             sent, lot = np.flatnonzero(~between), np.flatnonzero(between)
+            sent = sent[np.argsort(doc[sent])]
             shard = _shard(key[sent], bits)
-            sent = sent[np.lexsort((key[sent], doc[sent], shard))]
-            shard = _shard(key[sent], bits)
+            order = np.argsort(shard << np.int64(32) | np.arange(len(sent)))
+            sent, shard = sent[order], shard[order]
             low = np.int64((1 << 40) - 1)
             for a, b in _cut(shard):
                 packed, kind = _narrow(doc[sent[a:b]])
@@ -188,7 +210,7 @@ def _shared(bits: int):
         wide = np.zeros((len(keys), 8), np.uint8)
         wide[:, :5] = keys
         key = wide.view(np.int64).ravel()
-        order = np.argsort(key, kind="stable")
+        order = np.argsort(key)
         key, docs = key[order], docs[order]
         first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
         many = np.minimum.reduceat(docs, first) != np.maximum.reduceat(docs, first)
@@ -244,9 +266,10 @@ def _pieces(bits: int):
 
 def _kinds(blob: bytes, starts: np.ndarray, size: np.ndarray, docs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Number of each piece among the different ones, and the smallest document of each of these."""
-    seen: dict[bytes, int] = {}
-    kind = np.array([seen.setdefault(blob[a:b], len(seen)) for a, b in zip(starts.tolist(), (starts + size).tolist())], np.int64)
-    least = np.full(len(seen), np.iinfo(np.int64).max)
+    pieces = [blob[a:b] for a, b in zip(starts.tolist(), (starts + size).tolist())]
+    number = dict(zip(dict.fromkeys(pieces), range(len(pieces))))
+    kind = np.fromiter(map(number.__getitem__, pieces), np.int64, len(pieces))
+    least = np.full(len(number), np.iinfo(np.int64).max)
     np.minimum.at(least, kind, docs)
     return kind, least
 
@@ -272,14 +295,18 @@ def repeats(docs: np.ndarray, begin: np.ndarray, size: np.ndarray, data: np.ndar
     """
     starts = np.cumsum(size) - size
     kind, first_doc = _kinds(data.tobytes(), starts, size, docs)
-    firsts = np.unique(kind, return_index=True)[1]
+    firsts = np.flatnonzero(np.diff(np.maximum.accumulate(kind), prepend=-1))
     length = size[firsts]
     distinct = data[_ranges(starts[firsts], length)]
-    flagged, inside, owner = _earlier_windows(first_doc, length, distinct)
-
-    starts = np.flatnonzero(flagged & ~(np.r_[False, flagged[:-1]] & (inside > 0)))
-    stops = np.flatnonzero(flagged & ~(np.r_[flagged[1:], False] & (np.r_[inside[1:], 0] > 0)))
-    runs = np.bincount(owner[starts], minlength=len(firsts))
+    flagged = _earlier_windows(first_doc, length, distinct)
+
+    # no window begins in the last SPAN - 1 bytes of a piece, so a run ends with its piece
+    edges = np.diff(flagged.view(np.int8), prepend=np.int8(0))
+    starts, stops = np.flatnonzero(edges > 0), np.flatnonzero(edges < 0) - 1
+    ends = np.cumsum(length)
+    owner = np.searchsorted(ends, starts, "right")
+    starts, stops = starts - (ends - length)[owner], stops - (ends - length)[owner]
+    runs = np.bincount(owner, minlength=len(firsts))
     ahead = np.cumsum(runs) - runs
     later = docs > first_doc[kind]
     own = np.flatnonzero(~later & (runs[kind] > 0))
@@ -287,26 +314,29 @@ def repeats(docs: np.ndarray, begin: np.ndarray, size: np.ndarray, data: np.ndar
     of = np.repeat(own, runs[kind[own]])
     return (
         np.r_[docs[later], docs[of]],
-        np.r_[begin[later], begin[of] + inside[starts[at]]],
-        np.r_[begin[later] + size[later], begin[of] + inside[stops[at]] + SPAN],
+        np.r_[begin[later], begin[of] + starts[at]],
+        np.r_[begin[later] + size[later], begin[of] + stops[at] + SPAN],
     )
 
 
-def _earlier_windows(docs: np.ndarray, size: np.ndarray, data: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Where a window of a piece begins that a smaller document has too; place inside the piece and piece of each byte."""
+def _earlier_windows(docs: np.ndarray, size: np.ndarray, data: np.ndarray) -> np.ndarray:
+    """Where a window of a piece begins that a smaller document has too."""
     order = suffix_array(data)
-    group = np.cumsum(permuted_prefixes(data, order)[order] < SPAN)
-    owner = np.repeat(np.arange(len(docs)), size)
-    inside = np.arange(len(data)) - np.repeat(np.cumsum(size) - size, size)
-    whole = (inside + SPAN <= size[owner])[order]
-    ranked, group = order[whole], group[whole]
+    alike = (permuted_prefixes(data, order) >= SPAN)[order]
+    ends = np.cumsum(size)
+    whole = (np.repeat(ends, size) - np.arange(len(data)) >= SPAN)[order]
+    group = np.cumsum(~alike)[whole]
+    ranked = order[whole]
     flagged = np.zeros(len(data), bool)
+    next_same = np.r_[group[1:] == group[:-1], False][: len(group)]
+    several = next_same | np.r_[False, next_same[:-1]][: len(group)]
+    ranked, group = ranked[several], group[several]
     if len(group):
         first = np.flatnonzero(np.r_[True, group[1:] != group[:-1]])
-        doc = docs[owner[ranked]]
+        doc = docs[np.searchsorted(ends, ranked, "right")]
         least = np.repeat(np.minimum.reduceat(doc, first), np.diff(np.r_[first, len(doc)]))
         flagged[ranked[doc > least]] = True
-    return flagged, inside, owner
+    return flagged
 
 
 def _shard_repeats(frame: pd.DataFrame) -> pd.DataFrame:
@@ -329,29 +359,40 @@ def removed_spans(texts: DataFrame, bits: int) -> DataFrame:
     return found.groupBy("doc_id").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
 
 
-def merged(spans: list[tuple[int, int]], size: int) -> list[tuple[int, int]]:
-    out: list[tuple[int, int]] = []
-    for start, end in sorted(spans):
-        if out and start <= out[-1][1]:
-            out[-1] = (out[-1][0], max(end, out[-1][1]))
-        else:
-            out.append((start, end))
-    return [(s, min(e, size)) for s, e in out if s < size]
+def merged(row: np.ndarray, start: np.ndarray, end: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """row, start and end of the united ranges of each row, in order and inside its text."""
+    end = np.minimum(end, size[row])
+    inside = start < size[row]
+    above = row[inside] << np.int64(32)
+    start, end = above | start[inside], above | end[inside]
+    order = np.argsort(start)
+    start, reach = start[order], np.maximum.accumulate(end[order])
+    opens = np.flatnonzero(np.r_[True, start[1:] > reach[:-1]][: len(start)])
+    closes = np.r_[opens[1:], len(start)][: len(opens)] - 1
+    low = np.int64((1 << 32) - 1)
+    return start[opens] >> np.int64(32), start[opens] & low, reach[closes] & low
 
 
 def _digests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        rows = []
-        for text, spans in zip(batch.column("text").cast(pa.large_binary()).to_pylist(), batch.column("spans").to_pylist()):
-            text = text or b""
-            gone = merged([(s["start"], s["end"]) for s in spans or ()], len(text))
+        texts = [text or b"" for text in batch.column("text").cast(pa.large_binary()).to_pylist()]
+        size = np.array([len(t) for t in texts], np.int64)
+        spans = batch.column("spans")
+        row = np.repeat(np.arange(len(texts)), pa.compute.fill_null(pa.compute.list_value_length(spans), 0).to_numpy(zero_copy_only=False))
+        flat = spans.flatten()
+        row, start, end = merged(row, *(flat.field(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in (0, 1)), size)
+        runs = np.bincount(row, minlength=len(texts))
+        removed = np.bincount(row, end - start, len(texts)).astype(np.int64)
+        gone, digests = iter(zip(start.tolist(), end.tolist())), []
+        for text, n in zip(texts, runs.tolist()):
             digest, at = hashlib.sha256(), 0
-            for start, end in gone:
-                digest.update(text[at:start])
-                at = end
-            digest.update(text[at:])
-            rows.append((len(text), sum(e - s for s, e in gone), len(gone), digest.hexdigest()))
-        columns = [pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int64(), pa.int64(), pa.int64(), pa.string()))]
+            for _ in range(n):
+                first, stop = next(gone)
+                digest.update(text[at:first])
+                at = stop
+            digest.update(text[at:] if at else text)
+            digests.append(digest.hexdigest())
+        columns = [pa.array(size), pa.array(removed), pa.array(runs, pa.int64()), pa.array(digests, pa.string())]
         yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *columns], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
 

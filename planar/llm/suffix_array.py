@@ -23,14 +23,17 @@ def _types(s: np.ndarray) -> np.ndarray:
     return np.r_[np.r_[rises, True][at], True]
 
 
+def _places(n: int) -> type:
+    """Type of the positions of a string: half as wide where that is enough, so that more of them stay in the cache."""
+    return np.int32 if n < 1 << 31 else np.int64
+
+
 def _place(sa: np.ndarray, slots: np.ndarray, chars: np.ndarray, suffixes: np.ndarray, way: int) -> None:
     """Append suffixes to the buckets of their characters, forwards or backwards, in their order."""
     order = np.argsort(chars, kind="stable")
-    sorted_chars = chars[order]
-    counts = np.bincount(sorted_chars, minlength=len(slots))
+    counts = np.bincount(chars, minlength=len(slots))
     firsts = np.cumsum(counts) - counts
-    rank = np.arange(len(order)) - firsts[sorted_chars]
-    sa[slots[sorted_chars] + way * rank] = suffixes[order]
+    sa[(slots - way * firsts)[chars[order]] + np.arange(0, way * len(order), way)] = suffixes[order]
     slots += way * counts
 
 
@@ -38,8 +41,11 @@ def _induce(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndar
     """Suffixes in order, given their leftmost-smaller ones in order."""
     n, ends = len(s), np.cumsum(counts)
     starts = ends - counts
-    sa = np.empty(n, np.int64)
+    sa = np.empty(n, _places(n))
     heads = starts.copy()
+    # what is induced before place 0 is looked up at the end, at the sentinel: neither way takes it
+    larger, rising = ~smaller, smaller.copy()
+    rising[-1] = False
     of_lms = s[lms]
     lms_first, lms_last = np.searchsorted(of_lms, np.arange(len(counts)), "left"), np.searchsorted(of_lms, np.arange(len(counts)), "right")
     used = np.flatnonzero(counts)
@@ -48,12 +54,12 @@ def _induce(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndar
         while done < heads[c]:
             wave = sa[done : heads[c]]
             done = heads[c]
-            before = wave[wave > 0] - 1
-            before = before[~smaller[before]]
+            before = wave - 1
+            before = before[larger[before]]
             if len(before):
                 _place(sa, heads, s[before], before, 1)
         chosen = lms[lms_first[c] : lms_last[c]]
-        before = chosen[chosen > 0] - 1
+        before = chosen - 1
         if len(before):
             _place(sa, heads, s[before], before, 1)
     tails = ends - 1
@@ -62,13 +68,13 @@ def _induce(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndar
         while done > tails[c]:
             wave = sa[tails[c] + 1 : done + 1][::-1]
             done = tails[c]
-            before = wave[wave > 0] - 1
-            before = before[smaller[before]]
+            before = wave - 1
+            before = before[rising[before]]
             if len(before):
                 _place(sa, tails, s[before], before, -1)
         wave = sa[starts[c] : heads[c]][::-1]
-        before = wave[wave > 0] - 1
-        before = before[smaller[before]]
+        before = wave - 1
+        before = before[rising[before]]
         if len(before):
             _place(sa, tails, s[before], before, -1)
         if c == s[n - 1]:
@@ -76,47 +82,64 @@ def _induce(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndar
     return sa
 
 
+def _order(major: np.ndarray, minor: np.ndarray) -> np.ndarray:
+    """Order by two whole numbers, as one sort of plain numbers where 63 bits hold both: several times faster."""
+    bits = int(minor.max()).bit_length()
+    if int(major.max()).bit_length() + bits > 63:
+        return np.lexsort((minor, major))
+    return np.argsort(major << np.int64(bits) | minor)
+
+
+def _dense(sorted_values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where a new value begins, and the numbers of the different values in turn."""
+    new = np.r_[True, sorted_values[1:] != sorted_values[:-1]]
+    return new, np.cumsum(new) - 1
+
+
 def _follow(code: np.ndarray, at: np.ndarray, stop: np.ndarray, last: np.ndarray | None) -> np.ndarray:
     """Order of the strings code[at:stop + 1], which are free of prefixes of one another, equal ones by `last`.
 
-    Three codes (two of very large alphabets) make one key. Only strings that are still equal and go on are sorted
-    again, by the next three, so the work is that of the first sort and a little more.
+    As many codes as 63 bits hold make one key. Only strings that are still equal and go on are sorted again, by the
+    next codes, so the work is that of the first sort and a little more.
     """
     base = int(code.max()) + 2
-    width = 3 if base < 1 << 21 else 2
+    width = next(w for w in range(62, 0, -1) if base**w < 1 << 63)
+    shifted = code + 1
 
     def key(start: np.ndarray, end: np.ndarray) -> np.ndarray:
-        out = np.zeros(len(start), np.int64)
-        for j in range(width):
-            out = out * base + np.where(start + j <= end, code[np.minimum(start + j, end)] + 1, 0)
+        out, left = shifted[start], end - start  # the first code is there
+        for j in range(1, width):
+            out *= base
+            out += np.where(left >= j, shifted[np.minimum(start + j, end)], 0)
         return out
 
     first = key(at, stop)
-    order = np.argsort(first, kind="stable")
-    new = np.r_[True, first[order][1:] != first[order][:-1]]
+    order = np.argsort(first)
+    new, number = _dense(first[order])
     rank = np.empty(len(at), np.int64)
-    rank[order] = np.flatnonzero(new)[np.cumsum(new) - 1]
+    rank[order] = np.flatnonzero(new)[number]
     sizes = np.bincount(rank, minlength=len(at))
     active, step = np.flatnonzero(sizes[rank] > 1), width
     while len(active):
         going = at[active] + step <= stop[active]
         done = active[~going]
         if last is not None and len(done):  # equal to the end: what follows the string decides
-            placed = done[np.lexsort((last[done], rank[done]))]
-            head = np.r_[True, rank[placed][1:] != rank[placed][:-1]]
-            rank[placed] += np.arange(len(placed)) - np.flatnonzero(head)[np.cumsum(head) - 1]
+            placed = done[_order(rank[done], last[done])]
+            head, number = _dense(rank[placed])
+            rank[placed] += np.arange(len(placed)) - np.flatnonzero(head)[number]
         active = active[going]
         if not len(active):
             break
         following = key(at[active] + step, stop[active])
-        active = active[np.lexsort((following, rank[active]))]
-        following = key(at[active] + step, stop[active])
-        head = np.r_[True, rank[active][1:] != rank[active][:-1]]
+        order = np.argsort(following)
+        active, following = active[order], _dense(following[order])[1]
+        order = _order(rank[active], following)
+        active, following = active[order], following[order]
+        head, number = _dense(rank[active])
         new = head | np.r_[True, following[1:] != following[:-1]]
-        group, own = np.flatnonzero(head)[np.cumsum(head) - 1], np.flatnonzero(new)[np.cumsum(new) - 1]
-        rank[active] += own - group
-        counts = np.bincount(np.cumsum(new) - 1)
-        active, step = active[(counts > 1)[np.cumsum(new) - 1]], step + width
+        group, own = np.flatnonzero(head)[number], np.cumsum(new) - 1
+        rank[active] += np.flatnonzero(new)[own] - group
+        active, step = active[(np.bincount(own) > 1)[own]], step + width
     return rank
 
 
@@ -151,6 +174,15 @@ def _induced(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.nda
     return (_induce if len(counts) <= WIDE else _induce_sorted)(s, smaller, lms, counts)
 
 
+def _words(padded: np.ndarray, n: int, step: int) -> np.ndarray:
+    """The eight bytes at each of n places `step` bytes apart, as one number; `padded` reaches that far."""
+    words = np.empty(n, "<u8")
+    for k in range(0, 8, step):
+        part = words[k // step :: 8 // step]
+        part[:] = np.frombuffer(padded, "<u8", len(part), k)
+    return words
+
+
 def _names(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndarray, following: np.ndarray) -> np.ndarray:
     """Names of the leftmost-smaller substrings in their order: they are sorted by induction from their first symbols,
     and neighbours compared."""
@@ -161,13 +193,16 @@ def _names(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.ndarr
     length = following[rough] - rough
     same = np.r_[False, length[1:] == length[:-1]]
     same[:2] = False if len(same) > 1 else same[:2]
+    four = np.zeros(len(s) + 6, np.int16)  # symbols of a small alphabet, compared four at a time
+    four[: len(s)] = s
+    words = _words(four.view(np.uint8), len(s), 2)
     active, at = np.flatnonzero(same), 0
     while len(active):
-        differ = s[rough[active] + at] != s[rough[active - 1] + at]
-        same[active[differ]] = False
-        active = active[~differ]
-        at += 1
-        active = active[length[active] >= at]
+        left = np.minimum(length[active] + 1 - at, 4)
+        x = (words[rough[active] + at] ^ words[rough[active - 1] + at]) << (np.uint64(64) - (16 * left).astype(np.uint64))
+        same[active[x != 0]] = False
+        at += 4
+        active = active[(x == 0) & (length[active] >= at)]
     names = np.empty(len(s), np.int64)
     names[rough] = np.cumsum(~same) - 1
     return names[lms]
@@ -182,10 +217,12 @@ def _sorted_lms(s: np.ndarray, smaller: np.ndarray, lms: np.ndarray, counts: np.
         names[lms] = _names(s, smaller, lms, counts, following)
     else:
         rank = _follow(2 * s.astype(np.int64) + smaller, lms, following[lms], None)
-        names[lms] = np.unique(rank, return_inverse=True)[1]
+        names[lms] = (np.cumsum(np.bincount(rank, minlength=len(rank)) > 0) - 1)[rank]
     reduced = names[lms]
     if int(reduced.max()) == len(lms) - 1:
-        return lms[np.argsort(reduced)]
+        ordered = np.empty(len(lms), np.int64)
+        ordered[reduced] = lms
+        return ordered
     return lms[_sort(reduced)]
 
 
@@ -215,36 +252,33 @@ def permuted_prefixes(text: np.ndarray, sa: np.ndarray) -> np.ndarray:
     n = len(text)
     if not n:
         return np.empty(0, np.int64)
-    previous = np.full(n, -1)
+    own = np.arange(n, dtype=_places(n))
+    previous = np.full(n, -1, own.dtype)
     previous[sa[1:]] = sa[:-1]
-    own = np.arange(n)
-    direct = (previous <= 0) | (own == 0)
-    rest = np.flatnonzero(~direct)
-    direct[rest] = text[rest - 1] != text[previous[rest] - 1]
+    direct = previous <= 0
+    direct[0] = True
+    direct[1:] |= text[:-1] != text[previous[1:] - 1]
     asked = np.flatnonzero(direct & (previous >= 0))
-    padded = np.zeros(n + 16, np.uint8 if text.dtype == np.uint8 else text.dtype)
-    padded[:n] = text
-    words = None
-    shared = np.zeros(n, np.int64)
+    shared = np.zeros(n, own.dtype)
     if text.dtype == np.uint8:
-        words = np.zeros(n + 8, np.uint64)
-        for k in range(8):
-            words |= padded[k : n + 8 + k].astype(np.uint64) << np.uint64(8 * k)
-    active, other, at = asked, previous[asked], 0
-    step = 8 if words is not None else 1
-    source = words if words is not None else padded
+        step, padded = 8, np.zeros(n + 16, np.uint8)
+        padded[:n] = text
+        source = _words(padded, n + 8, 1)
+    else:
+        step, source = 1, text
+    active, left, right = asked, asked, previous[asked]
+    room = n - np.maximum(left, right)
+    at = 0
     while len(active):
-        limit = n - np.maximum(active, other) - at
-        a, b = source[np.minimum(active + at, n)], source[np.minimum(other + at, n)]
+        x = source[left] ^ source[right]
+        more = (x == 0) & (room > at + step)
         if step == 8:
-            x = a ^ b
-            low = x & (~x + np.uint64(1))
-            same = np.where(x == 0, 8, np.bitwise_count(low - np.uint64(1)) // 8).astype(np.int64)
+            with np.errstate(over="ignore"):
+                same = np.bitwise_count((x & (~x + np.uint64(1))) - np.uint64(1)) >> 3
         else:
-            same = (a == b).astype(np.int64)
-        same = np.minimum(same, np.maximum(limit, 0))
-        shared[active] += same
-        more = same == step
-        active, other, at = active[more], other[more], at + step
-    anchor = np.maximum.accumulate(np.where(direct, own, 0))
-    return np.maximum(shared[anchor] - (own - anchor), 0)
+            same = x == 0
+        shared[active] = np.minimum(at + same.astype(np.int64), room)
+        at += step
+        active, left, right, room = active[more], left[more] + step, right[more] + step, room[more]
+    # where a shared prefix ends never goes back
+    return np.maximum(np.maximum.accumulate(np.where(direct, own + shared, 0)) - own, 0)

@@ -54,3 +54,9 @@ def test_trees_get_plain_numbers_and_kept_columns(made):
     check(made, "tree", ("rplus", "rplus"))
     check(made, "tree", ("rplus", "rtree"), "contains")
     check(made, "tree", ("rtree", "rtree"), "dist", grow=2.0)
+
+
+def test_sweeps_get_plain_numbers_and_kept_columns(made):
+    check(made, "sweep", ("rplus", "rplus"))
+    check(made, "sweep", ("rtree", "rplus"), "within")
+    check(made, "sweep", ("rtree", "rtree"), "dist", grow=2.0)

@@ -60,3 +60,11 @@ def test_sweeps_get_plain_numbers_and_kept_columns(made):
     check(made, "sweep", ("rplus", "rplus"))
     check(made, "sweep", ("rtree", "rplus"), "within")
     check(made, "sweep", ("rtree", "rtree"), "dist", grow=2.0)
+
+
+def test_nested_loop_over_records_in_both_blocks(made):
+    check(made, "nested", ("rplus", "rplus"))
+    check(made, "nested", ("rtree", "rplus"))
+    _, _, layouts = made
+    joined = join.join_distributed(layouts["rplus", 0], layouts["rplus", 1], preprocess="never", local="nested")
+    assert "window" in joined._jdf.queryExecution().optimizedPlan().toString()

@@ -68,3 +68,12 @@ def test_nested_loop_over_records_in_both_blocks(made):
     _, _, layouts = made
     joined = join.join_distributed(layouts["rplus", 0], layouts["rplus", 1], preprocess="never", local="nested")
     assert "window" in joined._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_micro_cells_settle_candidates_by_bits(made):
+    check(made, "cells", ("rplus", "rplus"))
+    check(made, "cells", ("rplus", "rtree"))
+    _, _, layouts = made
+    joined = join.join_distributed(layouts["rplus", 0], layouts["rplus", 1], preprocess="never")
+    conditions = [line for line in joined._jdf.queryExecution().optimizedPlan().toString().splitlines() if "Join Inner" in line]
+    assert conditions and not any("FLOOR" in line for line in conditions)

@@ -77,3 +77,26 @@ def test_micro_cells_settle_candidates_by_bits(made):
     joined = join.join_distributed(layouts["rplus", 0], layouts["rplus", 1], preprocess="never")
     conditions = [line for line in joined._jdf.queryExecution().optimizedPlan().toString().splitlines() if "Join Inner" in line]
     assert conditions and not any("FLOOR" in line for line in conditions)
+
+
+def test_segments_on_a_lattice(spark):
+    """All pairs of segments between nine points, single points among them, against their definition."""
+    ends = [(float(x), float(y)) for x in range(3) for y in range(3)]
+    segs = list(itertools.product(ends, ends))
+
+    def side(p, q, c):
+        v = (q[0] - p[0]) * (c[1] - p[1]) - (q[1] - p[1]) * (c[0] - p[0])
+        return (v > 0) - (v < 0)
+
+    def on(p, q, c):
+        return side(p, q, c) == 0 and all(min(p[k], q[k]) <= c[k] <= max(p[k], q[k]) for k in (0, 1))
+
+    def cross(a, b):
+        (p, q), (c, d) = a, b
+        return side(p, q, c) != side(p, q, d) and side(c, d, p) != side(c, d, q) or on(p, q, c) or on(p, q, d) or on(c, d, p) or on(c, d, q)
+
+    rows = [(*a[0], *a[1], *b[0], *b[1], cross(a, b)) for a in segs for b in segs]
+    df = spark.createDataFrame(rows, ", ".join(f"c{i} double" for i in range(8)) + ", want boolean")
+    test = g.segments_cross(g.segment(*[F.col(f"c{i}") for i in range(4)]), g.segment(*[F.col(f"c{i}") for i in range(4, 8)]))
+    assert not df.where(test != F.col("want")).count()
+    assert str(test).lower().count("signum") <= 4

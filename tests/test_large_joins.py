@@ -100,3 +100,13 @@ def test_segments_on_a_lattice(spark):
     test = g.segments_cross(g.segment(*[F.col(f"c{i}") for i in range(4)]), g.segment(*[F.col(f"c{i}") for i in range(4, 8)]))
     assert not df.where(test != F.col("want")).count()
     assert str(test).lower().count("signum") <= 4
+
+
+def test_many_pairs_are_not_looked_at_one_by_one(spark):
+    points = spark.range(40_000).selectExpr("id", "cast(id % 200 as double) as x", "cast(id div 200 as double) as y")
+    squares = spark.range(40_000).selectExpr("id", "cast(id % 200 as double) + 0.25 as x", "cast(id div 200 as double) + 0.25 as y")
+    squares = squares.selectExpr("id", "x as xmin", "y as ymin", "x + 1 as xmax", "y + 1 as ymax")
+    joined = join.join_brute(SpatialFrame.of(points, "point"), SpatialFrame.of(squares, "box"))
+    plan = joined._jdf.queryExecution().executedPlan().toString()
+    assert not any(word in plan for word in ("NestedLoop", "CartesianProduct", "BroadcastHashJoin")) and "SortMergeJoin" in plan
+    assert joined.where("id_r = id_s + 201").count() == joined.count() == 199 * 199

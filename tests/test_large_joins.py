@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from planar.frame import SpatialFrame
 from planar.functions import geometry as g
 from planar.operators import join
+from planar.plans import index as layouts_
 from planar.plans.index import build_index
 
 
@@ -110,3 +111,28 @@ def test_many_pairs_are_not_looked_at_one_by_one(spark):
     plan = joined._jdf.queryExecution().executedPlan().toString()
     assert not any(word in plan for word in ("NestedLoop", "CartesianProduct", "BroadcastHashJoin")) and "SortMergeJoin" in plan
     assert joined.where("id_r = id_s + 201").count() == joined.count() == 199 * 199
+
+
+def test_layouts_are_sorted_by_columns_and_listed_once(spark, monkeypatch):
+    listed, sorted_, raw, in_order = [], [], layouts_._raw, layouts_._in_order
+    monkeypatch.setattr(layouts_, "_raw", lambda *a: listed.append(a) or raw(*a))
+    monkeypatch.setattr(layouts_, "_in_order", lambda *a: sorted_.append(in_order(*a)) or sorted_[-1])
+    index = build_index(frame(spark, boxes(5, 300)), "rplus", blocks=4)
+    plan = sorted_[0]._jdf.queryExecution().optimizedPlan().toString()
+    orders = [line.split("Sort [")[1].split("],")[0] for line in plan.splitlines() if "Sort [" in line]
+    assert len(orders) == 1 and "(" not in orders[0] and "_z" in orders[0]
+    assert len(listed) == 1
+    space, stored = index.meta["space"], index.data.where("pid >= 0").withColumn("z", layouts_.z_order(F.col("mbr"), index.meta["space"]))
+    rows = [(r["pid"], r["z"]) for r in stored.select("pid", "z", F.monotonically_increasing_id().alias("at")).orderBy("at").collect()]
+    for pid in {p for p, _ in rows}:
+        places = [z for p, z in rows if p == pid]
+        assert places == sorted(places) == sorted(_interleaved(b, space) for b in _met_boxes(index, pid))
+
+
+def _met_boxes(index, pid: int) -> list[tuple]:
+    return [tuple(r["mbr"]) for r in index.data.where(F.col("pid") == pid).select("mbr").collect()]
+
+
+def _interleaved(box, space) -> int:
+    places = [int(((box[k] + box[k + 2]) / 2 - space[k]) / (space[k + 2] - space[k]) * 65535) for k in (0, 1)]
+    return sum((places[k] >> i & 1) << 2 * i + k for i in range(16) for k in (0, 1))

@@ -6,6 +6,7 @@ import itertools
 import random
 
 import pytest
+from pyspark.sql import DataFrameReader
 from pyspark.sql import functions as F
 
 from planar.frame import SpatialFrame
@@ -136,3 +137,12 @@ def _met_boxes(index, pid: int) -> list[tuple]:
 def _interleaved(box, space) -> int:
     places = [int(((box[k] + box[k + 2]) / 2 - space[k]) / (space[k + 2] - space[k]) * 65535) for k in (0, 1)]
     return sum((places[k] >> i & 1) << 2 * i + k for i in range(16) for k in (0, 1))
+
+
+def test_directories_of_blocks_are_listed_by_few_tasks(spark, made, monkeypatch):
+    before, seen, read = spark.conf.get(layouts_.LISTING), [], DataFrameReader.parquet
+    monkeypatch.setattr(DataFrameReader, "parquet", lambda *a: seen.append(int(spark.conf.get(layouts_.LISTING))) or read(*a))
+    reopened = layouts_.open_index(spark, made[2]["rplus", 0].meta["path"])
+    assert seen and min(seen) <= 4 * spark.sparkContext.defaultParallelism < int(before) == int(spark.conf.get(layouts_.LISTING))
+    got = join.join_distributed(reopened, made[2]["rplus", 1], preprocess="never", local="nested", columns=("id",))
+    assert pairs(got) == sorted((a[0], b[0]) for a in made[0] for b in made[1] if holds("overlaps", a, b))

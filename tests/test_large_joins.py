@@ -5,13 +5,15 @@ from __future__ import annotations
 import itertools
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import DataFrameReader
 from pyspark.sql import functions as F
 
+from planar import workloads
 from planar.frame import SpatialFrame
 from planar.functions import geometry as g
-from planar.operators import join
+from planar.operators import blocks, join
 from planar.plans import index as layouts_
 from planar.plans.index import build_index
 
@@ -146,3 +148,59 @@ def test_directories_of_blocks_are_listed_by_few_tasks(spark, made, monkeypatch)
     assert seen and min(seen) <= 4 * spark.sparkContext.defaultParallelism < int(before) == int(spark.conf.get(layouts_.LISTING))
     got = join.join_distributed(reopened, made[2]["rplus", 1], preprocess="never", local="nested", columns=("id",))
     assert pairs(got) == sorted((a[0], b[0]) for a in made[0] for b in made[1] if holds("overlaps", a, b))
+
+
+@pytest.mark.parametrize("theta, grow", [("overlaps", 0.0), ("contains", 0.0), ("within", 0.0), ("dist", 2.0)])
+def test_tables_of_bits_have_every_pair_once(monkeypatch, theta, grow):
+    monkeypatch.setattr(blocks, "TOGETHER", 7)
+    monkeypatch.setattr(blocks, "LONGEST", 20)
+    r, s = boxes(8, 140), boxes(9, 130)
+    p, q = (np.array([b[1:] for b in rows], float) for rows in (r, s))
+    f, e = (np.array([b[0] % 4 for b in rows], np.int8) for rows in (r, s))
+    found = []
+    for i, j, met in blocks.meeting(p, q, f, e, theta, grow):
+        assert met.shape == (len(i), len(j)) and met.any(axis=0).all() and met.any(axis=1).all()
+        words = blocks._words(met).astype(np.uint64).reshape(len(i), -1)
+        at = [(a, b) for a in range(len(i)) for b in range(len(j)) if int(words[a, b // 64]) >> b % 64 & 1]
+        assert at == list(zip(*map(list, np.nonzero(met))))
+        found += [(i[a], j[b]) for a, b in at]
+    want = [(a[0], b[0]) for a in r for b in s if (a[0] | b[0]) % 4 == 3 and holds(theta, a, b)]
+    assert want and sorted(found) == want
+    assert not list(blocks.meeting(p[:0], q, f[:0], e)) and not list(blocks.meeting(p, q[:0], f, e[:0]))
+
+
+def test_pairs_are_written_out_from_bits(made, monkeypatch):
+    check(made, "bits", ("rplus", "rplus"))
+    check(made, "bits", ("rtree", "rplus"), "contains")
+    check(made, "bits", ("rplus", "rtree"), "within")
+    check(made, "bits", ("rtree", "rtree"), "dist", grow=2.0)
+    r, s, layouts = made
+    joined = join.join_distributed(layouts["rplus", 0], layouts["rplus", 1], preprocess="always", local="bits")
+    want = sorted((*a, *b) for a in r for b in s if holds("overlaps", a, b))
+    sides = ("id", "xmin", "ymin", "xmax", "ymax")
+    assert sorted(tuple(x) for x in joined.select(*[f"{c}_r" for c in sides], *[f"mbr_s.{c}" if c != "id" else "id_s" for c in sides]).collect()) == want
+    assert join.join_distributed(layouts["rplus", 0], layouts["rplus", 1], preprocess="never", local="bits", columns=()).count() == len(want)
+
+
+def test_times_pass_through_bits_in_any_zone(spark):
+    rows = spark.sql("select 1 as pair, named_struct('xmin', 0d, 'ymin', 0d, 'xmax', 1d, 'ymax', 1d) as box, timestamp'2024-01-01 00:00:00Z' as t, 3 as bits")
+    sides = [rows.selectExpr("pair", f"box as mbr_{x}", f"t as t_{x}", f"bits as _o_{x}") for x in "rs"]
+    zone = spark.conf.get("spark.sql.session.timeZone")
+    spark.conf.set("spark.sql.session.timeZone", "America/New_York")
+    try:
+        assert [tuple(r) for r in blocks.bit_join(*sides, 1, ["t_r", "t_s"]).selectExpr("unix_seconds(t_r)", "unix_seconds(t_s)").collect()] == [(1704067200, 1704067200)]
+    finally:
+        spark.conf.set("spark.sql.session.timeZone", zone)
+
+
+def test_segments_leave_the_workers_as_bits(spark, tmp_path):
+    """Long segments meet far more often than there are records: no equi-join of records, which makes each pair a row
+    before it is tested, and as many tasks as there are pairs of blocks, not as the inputs need."""
+    events = spark.range(900).selectExpr("id as event_id", "id % 30 as user_id", "if(id % 2 = 0, 'view', 'purchase') as event_type")
+    events.selectExpr("*", "timestamp_ntz'2024-01-01 00:00:00' + make_interval(0, 0, 0, 0, 0, 0, event_id * 60) as ts", "cast(pmod(hash(event_id), 101) as double) as value").write.parquet(f"{tmp_path}/events.parquet")
+    joined = workloads.queries()["join_dj_rplus_segs"](spark, str(tmp_path))
+    plan = joined._jdf.queryExecution().executedPlan().toString()
+    assert "FlatMapGroupsInArrow" in plan and "Generate posexplode" in plan and "_x#" not in plan
+    assert joined.rdd.getNumPartitions() == int(spark.conf.get("spark.sql.shuffle.partitions"))
+    want = pairs(workloads._seg_join(spark, str(tmp_path), "rplus", preprocess="never", local="cells"))
+    assert pairs(joined) == want and len(want) > 5 * 870
